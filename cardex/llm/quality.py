@@ -148,7 +148,7 @@ def train(docs: DataFrame, labels: DataFrame, sample: int = 8000, **shrinkage: f
         .limit(sample)
     )
     near = docs.select("doc_id", "text").join(F.broadcast(chosen), F.col("doc_id") == F.col("id")).select("doc_id", "text", "quality")
-    got = sorted(((r["doc_id"], r["quality"], r["x"]) for r in _measured(near, "quality").toLocalIterator()))
+    got = sorted(((r["doc_id"], r["quality"], r["x"]) for r in _measured(near, "quality").collect()))
     return fit(np.array([x for _, _, x in got]).reshape(-1, len(STATISTICS)), np.array([y for _, y, _ in got], dtype=int), **shrinkage)
 
 

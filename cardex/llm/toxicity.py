@@ -62,7 +62,7 @@ def grams(text: pa.Array, bits: int, orders: tuple[int, ...] = (1, 2, 3), skips:
 
 
 def features(docs: DataFrame, bits: int) -> DataFrame:
-    """``doc_id`` and the sorted set of its coordinates; for the bounded training sample."""
+    """``doc_id`` and the sorted set of its coordinates as packed 32-bit numbers; for the bounded training sample."""
 
     def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for whole in batches:
@@ -70,10 +70,11 @@ def features(docs: DataFrame, bits: int) -> DataFrame:
                 row, at = grams(batch.column("text"), bits)
                 key = np.unique((row << bits) | at)
                 offset = np.searchsorted(key, np.arange(batch.num_rows + 1) << bits)
-                listed = pa.ListArray.from_arrays(pa.array(offset, pa.int32()), pa.array(key & ((1 << bits) - 1), pa.int32()))
-                yield pa.RecordBatch.from_arrays([batch.column("doc_id"), batch.column("toxic"), listed], names=["doc_id", "toxic", "at"])
+                at = (key & ((1 << bits) - 1)).astype("<i4")
+                packed = pa.array([at[lo:hi].tobytes() for lo, hi in zip(offset[:-1], offset[1:])], pa.binary())
+                yield pa.RecordBatch.from_arrays([batch.column("doc_id"), batch.column("toxic"), packed], names=["doc_id", "toxic", "at"])
 
-    return docs.select("doc_id", "text", "toxic").mapInArrow(kernel, "doc_id long, toxic int, at array<int>")
+    return docs.select("doc_id", "text", "toxic").mapInArrow(kernel, "doc_id long, toxic int, at binary")
 
 
 def ftrl(rows: list[tuple[np.ndarray, int]], bits: int, alpha: float = 0.3, beta: float = 1.0, l1: float = 12.0, l2: float = 1.0, steps: int = 32_000) -> Model:
@@ -112,8 +113,8 @@ def train(docs: DataFrame, labels: DataFrame, bits: int = 20, sample: int = 8000
     )
     # at most `sample` rows of two numbers: small whatever the size of the corpus
     near = docs.select("doc_id", "text").join(F.broadcast(chosen), F.col("doc_id") == F.col("id"))
-    got = sorted(((r["doc_id"], r["toxic"], r["at"]) for r in features(near, bits).toLocalIterator()), key=lambda r: (r[0], r[2]))
-    return ftrl([(np.array(at, dtype=np.int64), int(y)) for _, y, at in got], bits, **rates)
+    got = sorted(((r["doc_id"], r["toxic"], bytes(r["at"])) for r in features(near, bits).collect()), key=lambda r: (r[0], r[2]))
+    return ftrl([(np.frombuffer(at, dtype="<i4"), int(y)) for _, y, at in got], bits, **rates)
 
 
 def score(docs: DataFrame, model: Model) -> DataFrame:
