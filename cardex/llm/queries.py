@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import quality, repetition, toxicity
+from . import doubling, quality, repetition, toxicity
 from .common import documents, held_out
 
 
@@ -32,10 +32,15 @@ def op3_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
     return scored.select("doc_id", held_out(F.col("doc_id")).alias("held_out"), "score", (F.col("score") >= 0.3).cast("int").alias("predicted"))
 
 
+def op5_doubling(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return doubling.remove(documents(spark, sf_dir), window=35)
+
+
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op1_toxicity": op1_toxicity,
     "op2_repetition": op2_repetition,
     "op3_quality": op3_quality,
+    "op5_doubling": op5_doubling,
 }
 
 #: Words, windows and lines of every text; the longest repeat is compared with a limit only, so a window of 61 words tells it.
@@ -68,4 +73,15 @@ SELECT doc_id, n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, base
 FROM b
 """
 
-ORACLES: dict[str, str] = {"op2_repetition": OP2_SQL}
+OP5_SQL = r"""
+WITH d AS (SELECT row_number() OVER () AS r, doc_id, regexp_extract_all(coalesce(text, ''), '[^\x20\x09-\x0D]+') AS w FROM documents),
+p AS (SELECT r, w, unnest(range(1, len(w) + 1)) AS i FROM d),
+g AS (SELECT r, i, w[i] AS word, CASE WHEN i + 34 <= len(w) THEN md5(array_to_string(w[i:i + 34], ' ')) END AS h FROM p),
+c AS (SELECT r, i, word, CASE WHEN h IS NULL THEN 0 ELSE count(*) OVER (PARTITION BY h) END AS n FROM g),
+k AS (SELECT r, i, word, max(n) OVER (PARTITION BY r ORDER BY i ROWS BETWEEN 34 PRECEDING AND CURRENT ROW) > 1 AS gone FROM c),
+s AS (SELECT r, count(*) FILTER (WHERE gone) AS n, string_agg(word, ' ' ORDER BY i) FILTER (WHERE NOT gone) AS t FROM k GROUP BY r)
+SELECT doc_id, CAST(len(w) AS BIGINT) AS n_words, CAST(coalesce(n, 0) AS BIGINT) AS n_removed, sha256(coalesce(t, '')) AS kept_sha256
+FROM d LEFT JOIN s USING (r)
+"""
+
+ORACLES: dict[str, str] = {"op2_repetition": OP2_SQL, "op5_doubling": OP5_SQL}
