@@ -20,8 +20,8 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import Rolling, Words, as_long, hashes2, slices, written
-from .winnow import bodies, refine, runs
+from .common import Words, slices, written
+from .winnow import bodies, counted_windows, covered, distinct, refine, spans_by_document
 
 
 def levels(target: int, first: int = 8) -> list[int]:
@@ -32,66 +32,13 @@ def levels(target: int, first: int = 8) -> list[int]:
     return found[::-1]
 
 
-def _distinct(stretches: DataFrame, label: str) -> tuple[DataFrame, DataFrame]:
-    """Stretches with a 128-bit digest; distinct stretches with the number of their places."""
-    tagged = stretches.withColumns({"d1": F.xxhash64("body"), "d2": F.xxhash64(F.lit(1), "body", F.lit(2))})
-    once = tagged.groupBy("d1", "d2").agg(F.count("*").alias("places"), F.first("body").alias("body"))
-    return tagged, written(once, f"{label}-distinct")
-
-
 def repeated(stretches: DataFrame, window: int, label: str = "doubling") -> DataFrame:
     """(doc_id, key, spans): the words covered by windows that occur at least twice among ``stretches``."""
-    tagged, once = _distinct(stretches, label)
-
-    def windows(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        names = ["w1", "w2", "d1", "d2", "at", "places"]
-        for whole in batches:
-            for batch in slices(whole, "body"):
-                words = Words(batch.column("body").cast(pa.string()))
-                if len(words.code) < window:
-                    continue
-                a, b = hashes2(words.entries)
-                at = np.flatnonzero(words.left() >= window)
-                row = words.row()[at]
-                of = pa.array(row)
-                yield pa.RecordBatch.from_arrays(
-                    [as_long(Rolling(a[words.code]).window(at, window)), as_long(Rolling(b[words.code]).window(at, window)), batch.column("d1").take(of), batch.column("d2").take(of), pa.array((at - words.offset[row]).astype(np.int32)), batch.column("places").take(of)],
-                    names=names,
-                )
-
-    each = written(once.mapInArrow(windows, "w1 long, w2 long, d1 long, d2 long, at int, places long"), f"{label}-windows")
-    again = written(each.groupBy("w1", "w2").agg(F.sum("places").alias("n")).where("n > 1").select("w1", "w2"), f"{label}-repeated")
-    single = each.where("places = 1").join(again, ["w1", "w2"]).groupBy("d1", "d2").agg(F.collect_list("at").alias("ats"))
-
-    def spans(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            listed = batch.column("ats")
-            row = np.repeat(np.arange(batch.num_rows), np.asarray(pc.list_value_length(listed)))
-            at = np.asarray(listed.flatten()).astype(np.int64)
-            order = np.lexsort((at, row))
-            row, at = row[order], at[order]
-            lo, hi = runs(at, row)
-            of = pa.array(row[lo])
-            yield pa.RecordBatch.from_arrays([batch.column("d1").take(of), batch.column("d2").take(of), pa.array(at[lo]), pa.array(at[hi] + window)], names=["d1", "d2", "lo", "hi"])
-
-    some = single.mapInArrow(spans, "d1 long, d2 long, lo long, hi long")
+    tagged, once = distinct(stretches, label)
+    some = counted_windows(once.select("d1", "d2", F.lit(0).alias("at"), "places", "body"), "words", window, label)
     whole = once.where("places > 1").select("d1", "d2", F.lit(0).cast("long").alias("lo"), F.lit(None).cast("long").alias("hi"))
-    found = written(some.unionByName(whole), f"{label}-spans")
-    placed = tagged.select("doc_id", "key", "start", "d1", "d2", F.when(F.length("body") > 0, F.regexp_count(F.col("body").cast("string"), F.lit(" ")) + 1).alias("n")).join(found, ["d1", "d2"])
-    span = F.struct((F.col("start") + F.col("lo")).alias("lo"), (F.col("start") + F.coalesce("hi", "n")).alias("hi"))
-    return placed.groupBy("doc_id", "key").agg(F.collect_list(span).alias("spans"))
-
-
-def _covered(batch: pa.RecordBatch, offset: np.ndarray, total: int) -> np.ndarray:
-    """Which of ``total`` symbols of the batch lie in the spans of their rows."""
-    listed = pc.fill_null(pc.list_value_length(batch.column("spans")), 0)
-    row = np.repeat(np.arange(batch.num_rows), np.asarray(listed))
-    flat = batch.column("spans").flatten()
-    edge = np.zeros(total + 1, dtype=np.int64)
-    if len(flat):
-        np.add.at(edge, offset[row] + np.asarray(flat.field("lo")), 1)
-        np.add.at(edge, offset[row] + np.asarray(flat.field("hi")), -1)
-    return np.cumsum(edge[:-1]) > 0
+    n = F.when(F.length("body") > 0, F.regexp_count(F.col("body").cast("string"), F.lit(" ")) + 1)
+    return spans_by_document(tagged.withColumn("n", n.cast("long")), written(some.unionByName(whole), f"{label}-spans"))
 
 
 def remove(docs: DataFrame, window: int = 35, text_out: bool = False) -> DataFrame:
@@ -106,7 +53,7 @@ def remove(docs: DataFrame, window: int = 35, text_out: bool = False) -> DataFra
         for big in batches:
             for batch in slices(big, "body"):
                 words = Words(batch.column("body").cast(pa.string()))
-                gone = _covered(batch, words.offset, len(words.code))
+                gone = covered(batch, words.offset, len(words.code))
                 kept = np.bincount(words.row()[~gone], minlength=batch.num_rows)
                 ends = np.concatenate([[0], np.cumsum(kept)])
                 left = words.entries.cast(pa.binary()).take(pa.array(words.code[~gone]))

@@ -16,7 +16,7 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import Rolling, Words, as_long, hashes, mixed, sliding, slices, written
+from .common import Rolling, Words, as_long, hashes, hashes2, mixed, sliding, slices, written
 
 
 @dataclass
@@ -28,6 +28,12 @@ class Symbols:
     words: Words | None = None
     raw: bytes | None = None
 
+    def second(self) -> np.ndarray:
+        """An independent hash of every symbol."""
+        if self.words is None:
+            return SECOND_BYTE_HASH[np.frombuffer(self.raw, dtype=np.uint8)]
+        return hashes2(self.words.entries)[1][self.words.code] if len(self.hash) else self.hash
+
     def row(self) -> np.ndarray:
         return np.repeat(np.arange(len(self.offset) - 1), np.diff(self.offset))
 
@@ -47,6 +53,8 @@ class Symbols:
 
 BYTE_HASH = mixed(np.arange(1, 257, dtype=np.uint64) * np.uint64(0x9E3779B97F4A7C15))
 
+SECOND_BYTE_HASH = mixed(np.arange(1, 257, dtype=np.uint64) * np.uint64(0xD1B54A32D192ED03))
+
 
 def by_words(body: pa.Array) -> Symbols:
     words = Words(body.cast(pa.string()))
@@ -58,7 +66,7 @@ def by_bytes(body: pa.Array) -> Symbols:
     body = pc.fill_null(body.cast(pa.binary()), b"")
     ends = np.frombuffer(body.buffers()[1], dtype=np.int32)[body.offset : body.offset + len(body) + 1].astype(np.int64)
     data = body.buffers()[2]
-    raw = data.to_pybytes()[ends[0] : ends[-1]] if data is not None else b""
+    raw = memoryview(data)[ends[0] : ends[-1]].tobytes() if data is not None else b""
     return Symbols(BYTE_HASH[np.frombuffer(raw, dtype=np.uint8)], ends - ends[0], raw=raw)
 
 
@@ -151,3 +159,69 @@ def refine(table: DataFrame, unit: str, window: int, k: int, label: str) -> Data
 def bodies(docs: DataFrame) -> DataFrame:
     """Documents as one stretch each. ``key`` tells rows apart; equal rows share it and have equal results."""
     return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.xxhash64("doc_id", "text").alias("key"), F.lit(0).cast("long").alias("start"), F.coalesce(F.col("text"), F.lit("")).cast("binary").alias("body"))
+
+
+def distinct(stretches: DataFrame, label: str) -> tuple[DataFrame, DataFrame]:
+    """Stretches with a 128-bit digest; distinct stretches with the number of their places."""
+    tagged = stretches.withColumns({"d1": F.xxhash64("body"), "d2": F.xxhash64(F.lit(1), "body", F.lit(2))})
+    once = tagged.groupBy("d1", "d2").agg(F.count("*").alias("places"), F.first("body").alias("body"))
+    return tagged, written(once, f"{label}-distinct")
+
+
+def counted_windows(table: DataFrame, unit: str, window: int, label: str) -> DataFrame:
+    """(d1, d2, lo, hi): spans of repeated windows of the bodies that have one place only.
+
+    ``table`` has ``d1 long, d2 long, at int, places long, body binary``: parts of distinct stretches, none of whose
+    windows comes twice. Every window is counted under a 128-bit hash, weighed by its stretch's places.
+    """
+    read = UNITS[unit]
+
+    def windows(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for whole in batches:
+            for batch in slices(whole, "body", 1 << 20):
+                s = read(batch.column("body"))
+                if len(s.hash) < window:
+                    continue
+                start = np.flatnonzero(s.left() >= window)
+                row = s.row()[start]
+                of = pa.array(row)
+                at = np.asarray(batch.column("at"))[row] + start - s.offset[row]
+                both = [as_long(Rolling(h).window(start, window)) for h in (s.hash, s.second())]
+                yield pa.RecordBatch.from_arrays([*both, *(batch.column(x).take(of) for x in ("d1", "d2", "places")), pa.array(at.astype(np.int32))], names=["w1", "w2", "d1", "d2", "places", "at"])
+
+    def spans(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            listed = batch.column("ats")
+            row = np.repeat(np.arange(batch.num_rows), np.asarray(pc.list_value_length(listed)))
+            at = np.asarray(listed.flatten()).astype(np.int64)
+            order = np.lexsort((at, row))
+            row, at = row[order], at[order]
+            lo, hi = runs(at, row)
+            of = pa.array(row[lo])
+            yield pa.RecordBatch.from_arrays([batch.column("d1").take(of), batch.column("d2").take(of), pa.array(at[lo]), pa.array(at[hi] + window)], names=["d1", "d2", "lo", "hi"])
+
+    each = written(table.mapInArrow(windows, "w1 long, w2 long, d1 long, d2 long, places long, at int"), f"{label}-windows")
+    again = written(each.groupBy("w1", "w2").agg(F.sum("places").alias("n")).where("n > 1").select("w1", "w2"), f"{label}-repeated")
+    single = each.where("places = 1").join(again, ["w1", "w2"]).groupBy("d1", "d2").agg(F.collect_list("at").alias("ats"))
+    return single.mapInArrow(spans, "d1 long, d2 long, lo long, hi long")
+
+
+def spans_by_document(tagged: DataFrame, found: DataFrame) -> DataFrame:
+    """Spans of distinct stretches carried to all their places: (doc_id, key, spans). ``hi`` null: the whole of it."""
+    placed = tagged.select("doc_id", "key", "start", "d1", "d2", "n").join(found, ["d1", "d2"])
+    span = F.struct((F.col("start") + F.col("lo")).alias("lo"), (F.col("start") + F.coalesce("hi", "n")).alias("hi"))
+    return placed.groupBy("doc_id", "key").agg(F.collect_list(span).alias("spans"))
+
+
+def covered(batch: pa.RecordBatch, offset: np.ndarray, total: int) -> np.ndarray:
+    """Which of ``total`` symbols of the batch lie in the spans of their rows."""
+    listed = pc.fill_null(pc.list_value_length(batch.column("spans")), 0)
+    row = np.repeat(np.arange(batch.num_rows), np.asarray(listed))
+    flat = batch.column("spans").flatten()
+    edge = np.zeros(total + 1, dtype=np.int64)
+    if len(flat):
+        np.add.at(edge, offset[row] + np.asarray(flat.field("lo")), 1)
+        np.add.at(edge, offset[row] + np.asarray(flat.field("hi")), -1)
+    return np.cumsum(edge[:-1]) > 0
+
+
