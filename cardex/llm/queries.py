@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import doubling, quality, repetition, suffix_dedup, toxicity
+from . import doubling, mixing, quality, repetition, suffix_dedup, toxicity
 from .common import documents, held_out
 
 
@@ -40,12 +40,17 @@ def op7_suffix_array(spark: SparkSession, sf_dir: str) -> DataFrame:
     return suffix_dedup.remove(documents(spark, sf_dir), window=400)
 
 
+def op10_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return mixing.plan(documents(spark, sf_dir)).documents
+
+
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op1_toxicity": op1_toxicity,
     "op2_repetition": op2_repetition,
     "op3_quality": op3_quality,
     "op5_doubling": op5_doubling,
     "op7_suffix_array": op7_suffix_array,
+    "op10_mixing": op10_mixing,
 }
 
 #: Words, windows and lines of every text; the longest repeat is compared with a limit only, so a window of 61 words tells it.
