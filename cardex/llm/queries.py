@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import doubling, mixing, quality, repetition, suffix_dedup, toxicity
+from . import doubling, fuzzy_lines, mixing, near_dup, quality, repetition, suffix_dedup, toxicity
 from .common import documents, held_out
 
 
@@ -40,6 +40,15 @@ def op7_suffix_array(spark: SparkSession, sf_dir: str) -> DataFrame:
     return suffix_dedup.remove(documents(spark, sf_dir), window=400)
 
 
+def op6_fuzzy_lines(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return fuzzy_lines.digest(documents(spark, sf_dir))
+
+
+def op8_superminhash(spark: SparkSession, sf_dir: str) -> DataFrame:
+    found = near_dup.find(documents(spark, sf_dir), width=3, percent=85)
+    return found.select("doc_id", "n_shingles", "component_id", "kept")
+
+
 def op10_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mixing.plan(documents(spark, sf_dir)).documents
 
@@ -50,6 +59,8 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op3_quality": op3_quality,
     "op5_doubling": op5_doubling,
     "op7_suffix_array": op7_suffix_array,
+    "op6_fuzzy_lines": op6_fuzzy_lines,
+    "op8_superminhash": op8_superminhash,
     "op10_mixing": op10_mixing,
 }
 
