@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import doubling, fuzzy_lines, mixing, near_dup, quality, repetition, suffix_dedup, toxicity
+from . import decontam, doubling, fuzzy_lines, mixing, near_dup, quality, repetition, suffix_dedup, toxicity
 from .common import documents, held_out
 
 
@@ -49,6 +49,11 @@ def op8_superminhash(spark: SparkSession, sf_dir: str) -> DataFrame:
     return found.select("doc_id", "n_shingles", "component_id", "kept")
 
 
+def op9_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
+    found = decontam.find(documents(spark, sf_dir), spark.read.parquet(f"{sf_dir}/benchmark.parquet"))
+    return found.select("doc_id", "contaminated", "item_ids")
+
+
 def op10_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mixing.plan(documents(spark, sf_dir)).documents
 
@@ -61,6 +66,7 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op7_suffix_array": op7_suffix_array,
     "op6_fuzzy_lines": op6_fuzzy_lines,
     "op8_superminhash": op8_superminhash,
+    "op9_decontamination": op9_decontamination,
     "op10_mixing": op10_mixing,
 }
 
