@@ -22,7 +22,7 @@ from dataclasses import dataclass
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import word_count, written
+from .common import WORD, word_count, written
 
 
 @dataclass(frozen=True)
@@ -108,5 +108,9 @@ def plan(docs: DataFrame, weights: tuple[float, ...] = (5, 2, 1), share: float =
 
 
 def shuffled(mix: Mix) -> DataFrame:
-    """The drawn rows, each shard in one partition run and in random order inside it."""
-    return mix.draws.repartition("shard").sortWithinPartitions("shard", "position")
+    """The drawn rows, each shard together and in random order inside it; a text drawn in part is cut after that many words."""
+    draws = mix.draws
+    if "text" in draws.columns:
+        cut = F.array_join(F.slice(F.regexp_extract_all("text", F.lit(WORD), F.lit(0)), F.lit(1), F.col("words").cast("int")), " ")
+        draws = draws.withColumn("text", F.when(F.col("words") < F.col("size"), cut).otherwise(F.col("text")))
+    return draws.repartition("shard").sortWithinPartitions("shard", "position")

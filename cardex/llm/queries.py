@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import decontam, doubling, fuzzy_lines, mixing, near_dup, quality, repetition, suffix_dedup, toxicity
+from . import decontam, doubling, fuzzy_lines, mixing, near_dup, pseudo_lm, quality, repetition, suffix_dedup, toxicity
 from .common import documents, held_out
 
 
@@ -32,6 +32,11 @@ def op3_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
     return scored.select("doc_id", held_out(F.col("doc_id")).alias("held_out"), "score", (F.col("score") >= 0.3).cast("int").alias("predicted"))
 
 
+def op4_pseudo_likelihood(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = documents(spark, sf_dir)
+    return pseudo_lm.score(docs, pseudo_lm.train(docs))
+
+
 def op5_doubling(spark: SparkSession, sf_dir: str) -> DataFrame:
     return doubling.remove(documents(spark, sf_dir), window=35)
 
@@ -62,6 +67,7 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op1_toxicity": op1_toxicity,
     "op2_repetition": op2_repetition,
     "op3_quality": op3_quality,
+    "op4_pseudo_likelihood": op4_pseudo_likelihood,
     "op5_doubling": op5_doubling,
     "op7_suffix_array": op7_suffix_array,
     "op6_fuzzy_lines": op6_fuzzy_lines,
