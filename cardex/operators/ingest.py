@@ -62,8 +62,8 @@ def _cogrouped(stored: DataFrame, rows: DataFrame, place: Callable[[list, list],
             "rank": pa.array(np.arange(n), pa.int64()),
         })
 
-    columns = ["id", "vp", "seg"]
-    pair = stored.select(*columns).groupBy("seg").cogroup(rows.select(*columns).groupBy("seg"))
+    fresh = lambda t: t.select(*[F.col(c).alias(c) for c in ("id", "vp", "seg")])  # noqa: E731  # new column ids: both may stem from one table
+    pair = fresh(stored).groupBy("seg").cogroup(fresh(rows).groupBy("seg"))
     return pair.applyInArrow(merge, "id long, vp array<int>, pk int, seg array<int>, rank long")
 
 
