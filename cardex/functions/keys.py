@@ -7,9 +7,12 @@ from pyspark.sql import functions as F
 
 
 def rearrange(v: Column | str, p: list[int]) -> Column:
-    """Components of ``v`` in the order of the priority vector; the order is a literal in the plan."""
+    """Components of ``v`` in the order of the priority vector, as one generated expression.
+
+    (A lambda over ``p`` would have ``v`` worked out anew for each component where ``v`` is itself computed.)
+    """
     v = F.col(v) if isinstance(v, str) else v
-    return F.transform(F.array(*[F.lit(int(d)) for d in p]), lambda d: v[d])
+    return F.array(*[v[int(d)] for d in p])
 
 
 def primary(vp: Column | str) -> Column:
