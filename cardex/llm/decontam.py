@@ -3,8 +3,8 @@
 Items are indexed by the words they hold (lower case, punctuation stripped at the ends). An item's BM25 impacts are divided by
 the score the item has for its own words, so a passage's score says which share of the item it covers and one threshold fits
 all items. Postings are cut into blocks that know their largest impact. A passage is a stretch of twice the longest
-item of an index, every one such length, so each place an item can stand is inside one passage. A passage whose largest
-impacts cannot reach the threshold is passed over in one vectorised step; for the others WAND moves a pivot over the
+item of an index, every one such length, so each place an item can stand is inside one passage. A passage whose impacts
+reach the threshold in no range of items (by the largest of each range) is passed over in one vectorised step; for the others WAND moves a pivot over the
 postings, skips blocks whose maxima are too low and scores the rest in full, returning all items above the threshold.
 What is retrieved is verified: ``overlap`` of the five-word shingles of the item's question, and of the words of its
 answer (its last sentence, where it has several), must stand in the passage.
@@ -33,6 +33,8 @@ from .common import Words, slices
 
 PUNCTUATION = "!\"#$%&'()*+,-./:;<=>?@[\\]^_`{|}~"
 WORD_BYTES = re.compile(r"[^\x20\x09-\x0D]+")
+#: Memory of the table of largest impacts by term and range of items.
+RANGE_BYTES = 32 << 20
 
 
 def plain(word: str) -> str:
@@ -72,6 +74,7 @@ class Index:
     impacts: list[list[float]] = field(default_factory=list)
     maxima: list[list[float]] = field(default_factory=list)
     bound: np.ndarray | None = None
+    ranged: np.ndarray | None = None  # largest impact of each term in each range of items
     wanted: list[set[tuple[str, ...]]] = field(default_factory=list)
 
     def __post_init__(self) -> None:
@@ -96,8 +99,23 @@ class Index:
             self.impacts.append([g for _, g in postings])
             self.maxima.append([max(g for _, g in postings[i : i + self.block]) for i in range(0, len(postings), self.block)])
         self.bound = np.array([max(m) for m in self.maxima])
+        ranges = max(1, min(-(-n // 3), RANGE_BYTES // (4 * len(self.places))))
+        self.ranged = np.zeros((len(self.places), ranges), dtype=np.float32)
+        for t, (places, gains) in enumerate(zip(self.places, self.impacts)):
+            np.maximum.at(self.ranged[t], np.asarray(places) * ranges // n, np.asarray(gains, dtype=np.float32))
         self.wanted = [x.shingles(self.width) for x in self.items]
 
+    def hopeful(self, passage: np.ndarray, term: np.ndarray, threshold: float, at_once: int = 1 << 22) -> list[int]:
+        """Passages (sorted, one row a term) that may reach the threshold in some range of items."""
+        first = np.flatnonzero(np.concatenate([[True], passage[1:] != passage[:-1]])) if len(passage) else np.zeros(0, dtype=np.int64)
+        ends, found = np.append(first, len(passage)), []
+        cuts = [0, *(np.flatnonzero(np.diff(first * self.ranged.shape[1] // at_once)) + 1), len(first)]
+        for a, b in zip(cuts, cuts[1:]):
+            if b > a:
+                most = np.add.reduceat(self.ranged[term[ends[a] : ends[b]]], first[a:b] - ends[a], axis=0).max(axis=1)
+                found += passage[first[a:b][most >= threshold - 1e-4]].tolist()  # single precision: some slack
+        return found
+
     def search(self, terms: list[int], threshold: float) -> list[int]:
         """All items whose score for the terms is at least the threshold, by block-max WAND."""
         eps, end = 1e-9, len(self.items)
@@ -199,8 +217,7 @@ def scan(text: pa.Array, index: Index, threshold: float, overlap: float) -> dict
     terms = len(index.places)
     key = np.unique(np.concatenate([here * terms + term[hit], before * terms + term[hit][place[hit] >= step]]))
     passage, term_of = key // terms, key % terms
-    most = np.bincount(passage, weights=index.bound[term_of], minlength=base[-1])
-    for p in np.flatnonzero(most >= threshold - 1e-9).tolist():
+    for p in index.hopeful(passage, term_of, threshold):
         lo, hi = np.searchsorted(passage, [p, p + 1])
         retrieved = index.search(term_of[lo:hi].tolist(), threshold)
         if retrieved:
