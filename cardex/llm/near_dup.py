@@ -187,7 +187,8 @@ def find(docs: DataFrame, width: int = 5, percent: int = 80, block: int = BLOCK_
     clusters = written(components(coarse, "near-clusters").select(F.col("node").alias("d1"), F.col("component").alias("cluster")), "near-clusters")
     chosen = written(classes.join(clusters, "d1").select("cluster", "d1", "d2", F.col("one.doc_id").alias("of"), F.col("one.key").alias("key")), "near-chosen")
     # equal rows share doc_id and key and have equal sets: one of them is enough, and two do no harm
-    wanted = docs.join(chosen, (docs["key"] == chosen["key"]) & docs["doc_id"].eqNullSafe(chosen["of"])).select("cluster", "d1", "d2", "text")
+    # a merge join at every size: what is shuffled then grows with the documents, not by a jump
+    wanted = docs.join(chosen.hint("merge"), (docs["key"] == chosen["key"]) & docs["doc_id"].eqNullSafe(chosen["of"])).select("cluster", "d1", "d2", "text")
     sets = written(_sets(wanted, width), "near-sets")
     linked = written(components(_links(sets, percent, block), "near-links").select("node.d1", "node.d2", "component"), "near-components")
     named = linked.join(classes.select("d1", "d2", "least"), ["d1", "d2"])
