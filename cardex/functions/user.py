@@ -39,28 +39,34 @@ def vector_range(df: DataFrame, column: str) -> DataFrame:
     return whole.select(F.col("a.lo").alias("lo"), F.col("a.hi").alias("hi"))
 
 
-class Schedule:
-    """Seconds and arrivals of a storm of ``size`` rows in ``frame`` seconds."""
-
-    def eval(self, shape: str, frame: int, size: int):
-        t = np.arange(frame, dtype=np.float64)
-        if shape == "log":
-            w = np.log(t + 2.0)
-        elif shape == "exp":
-            w = np.exp(-4.0 * (t + 0.5) / frame)
-        elif shape == "normal":
-            w = np.exp(-(((t + 0.5) / frame - 0.5) ** 2) / (2 * 0.095**2))
-        elif shape == "random":
-            w = 0.4 + 1.2 * (((t.astype(np.int64) + 1) * 2654435761) % 1000003) / 1000003.0
-        else:
-            raise ValueError(f"no shape {shape}")
-        upto = np.floor(np.round(size * np.cumsum(w) / w.sum(), 6)).astype(np.int64)
-        upto[-1] = size
-        for sec, n in enumerate(np.diff(upto, prepend=0).tolist()):
-            yield sec, n
+def schedule_function() -> type:
+    """The handler of ``cardex_schedule``; a local class, so it travels to the workers by value."""
+    import numpy as np
+
+    class Schedule:
+        """Seconds and arrivals of a storm of ``size`` rows in ``frame`` seconds."""
+
+        def eval(self, shape: str, frame: int, size: int):
+            t = np.arange(frame, dtype=np.float64)
+            if shape == "log":
+                w = np.log(t + 2.0)
+            elif shape == "exp":
+                w = np.exp(-4.0 * (t + 0.5) / frame)
+            elif shape == "normal":
+                w = np.exp(-(((t + 0.5) / frame - 0.5) ** 2) / (2 * 0.095**2))
+            elif shape == "random":
+                w = 0.4 + 1.2 * (((t.astype(np.int64) + 1) * 2654435761) % 1000003) / 1000003.0
+            else:
+                raise ValueError(f"no shape {shape}")
+            upto = np.floor(np.round(size * np.cumsum(w) / w.sum(), 6)).astype(np.int64)
+            upto[-1] = size
+            for sec, n in enumerate(np.diff(upto, prepend=0).tolist()):
+                yield sec, n
+
+    return Schedule
 
 
 def register(spark: SparkSession) -> None:
     """Make the functions known to SQL: ``cardex_distance`` and the table function ``cardex_schedule``."""
     spark.udf.register("cardex_distance", vector_distance)
-    spark.udtf.register("cardex_schedule", F.udtf(Schedule, returnType="sec int, n bigint"))
+    spark.udtf.register("cardex_schedule", F.udtf(schedule_function(), returnType="sec int, n bigint"))
