@@ -117,4 +117,28 @@ SELECT doc_id, CAST(len(w) AS BIGINT) AS n_words, CAST(coalesce(n, 0) AS BIGINT)
 FROM d LEFT JOIN s USING (r)
 """
 
-ORACLES: dict[str, str] = {"op2_repetition": OP2_SQL, "op5_doubling": OP5_SQL}
+#: Bytes as pairs of hexadecimal digits; every 400-byte string is compared with all others.
+OP7_SQL = r"""
+WITH d AS MATERIALIZED (SELECT row_number() OVER () AS r, doc_id, hex(encode(coalesce(text, ''))) AS x FROM documents),
+p AS (SELECT r, x, CAST(len(x) / 2 AS BIGINT) AS n, unnest(range(0, CAST(len(x) / 2 AS BIGINT))) AS i FROM d),
+g AS (SELECT r, i, x[2 * i + 1:2 * i + 2] AS b, CASE WHEN i + 400 <= n THEN md5(x[2 * i + 1:2 * i + 800]) END AS h FROM p),
+c AS (SELECT r, i, b, CASE WHEN h IS NULL THEN 0 ELSE count(*) OVER (PARTITION BY h) END AS k FROM g),
+m AS (SELECT r, i, b, max(k) OVER (PARTITION BY r ORDER BY i ROWS BETWEEN 399 PRECEDING AND CURRENT ROW) > 1 AS gone FROM c),
+e AS (SELECT *, gone AND NOT coalesce(lag(gone) OVER (PARTITION BY r ORDER BY i), false) AS opens FROM m),
+s AS (SELECT r, count(*) FILTER (WHERE gone) AS n, count(*) FILTER (WHERE opens) AS k, string_agg(b, '' ORDER BY i) FILTER (WHERE NOT gone) AS t FROM e GROUP BY r)
+SELECT doc_id, CAST(len(x) / 2 AS BIGINT) AS n_bytes, CAST(coalesce(n, 0) AS BIGINT) AS n_removed, CAST(coalesce(k, 0) AS BIGINT) AS n_spans, sha256(unhex(coalesce(t, ''))) AS kept_sha256
+FROM d LEFT JOIN s USING (r)
+"""
+
+#: All pairs of documents that share a shingle, and everything reachable over the links.
+OP8_SQL = r"""
+WITH RECURSIVE d AS (SELECT doc_id, regexp_extract_all(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\x20\x09-\x0D]+') AS w FROM documents),
+s AS MATERIALIZED (SELECT doc_id, CASE WHEN len(w) = 0 THEN [] WHEN len(w) < 3 THEN [array_to_string(w, ' ')] ELSE list_distinct(list_transform(range(1, len(w) - 1), lambda i: array_to_string(w[i:i + 2], ' '))) END AS s FROM d),
+e AS MATERIALIZED (SELECT doc_id, len(s) AS n, unnest(s) AS x FROM s),
+l AS MATERIALIZED (SELECT a.doc_id AS a, b.doc_id AS b FROM e a JOIN e b ON a.x = b.x AND a.doc_id <> b.doc_id GROUP BY a.doc_id, b.doc_id, a.n, b.n HAVING 100 * count(*) >= 85 * (a.n + b.n - count(*))),
+t(x, y) AS (SELECT doc_id, doc_id FROM d UNION SELECT t.x, l.b FROM t JOIN l ON t.y = l.a)
+SELECT s.doc_id, CAST(len(s.s) AS BIGINT) AS n_shingles, c.component_id, s.doc_id = c.component_id AS kept
+FROM s JOIN (SELECT x, min(y) AS component_id FROM t GROUP BY x) c ON c.x = s.doc_id
+"""
+
+ORACLES: dict[str, str] = {"op2_repetition": OP2_SQL, "op5_doubling": OP5_SQL, "op7_suffix_array": OP7_SQL, "op8_superminhash": OP8_SQL}
