@@ -1,7 +1,7 @@
 """Exact substring removal over bytes by suffix arrays built through linear grouping.
 
-Candidates first (``winnow``): stretches of the corpus whose 400-byte windows share their 50-byte and then 200-byte
-anchors with others; equal stretches become one. Windows of a stretch with one anchor form a context, and all contexts
+Candidates first (``winnow``): stretches of the corpus whose 400-byte windows share their 50-byte, then 200-byte and then
+300-byte anchors with others; equal stretches become one. Windows of a stretch with one anchor form a context, and all contexts
 of an anchor meet in one group: two equal windows always do. Equal contexts become one; a context with two or more places
 is repeated as a whole. For each group with a context left open, the suffix array of its distinct contexts is built
 (``suffix_groups``), and a window is repeated when a neighbour in that array starts with the same bytes.
@@ -26,21 +26,23 @@ from pyspark.sql import functions as F
 from .common import as_long, slices, written
 from .suffix_groups import suffix_array
 from .winnow import anchored, bodies, by_bytes, counted_windows, covered, distinct, refine, runs, spans_by_document
+#: Contexts handed to one call of the solver, about.
+SHARD_BYTES = 2 << 20
 
 
 def repeated_starts(contexts: list[bytes], window: int) -> list[list[int]]:
     """For each context, the starts of its windows that also start elsewhere among the contexts."""
     joined, home = bytearray(), []
-    symbols: list[int] = []
-    for c, body in enumerate(contexts):
-        symbols.extend(x + 1 for x in body)
-        symbols.append(0)
+    for body in contexts:
         home.append(len(joined))
         joined += body + b"\0"
     ends = [h + len(b) for h, b in zip(home, contexts)]
     owner = np.repeat(np.arange(len(contexts)), [len(b) + 1 for b in contexts])
-    text, fits = bytes(joined), np.asarray(ends)[owner] - np.arange(len(joined)) >= window
-    order = np.asarray(suffix_array(symbols))
+    text, at = bytes(joined), np.arange(len(joined))
+    fits = np.asarray(ends)[owner] - at >= window
+    symbols = np.frombuffer(text, dtype=np.uint8).astype(np.int64) + 1
+    symbols[ends] = 0  # an end of a context is below every byte
+    order = np.asarray(suffix_array(symbols.tolist()))
     order = order[fits[order]]  # equal windows stay neighbours
     found: list[list[int]] = [[] for _ in contexts]
     last, last_is_in = -1, False
@@ -59,7 +61,7 @@ def _contexts(once: DataFrame, window: int, k: int) -> DataFrame:
 
     def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for whole in batches:
-            for batch in slices(whole, "body"):
+            for batch in slices(whole, "body", 1 << 20):
                 s = by_bytes(batch.column("body"))
                 a = anchored(s, window, k)
                 if not len(a.start):
@@ -84,21 +86,27 @@ def repeated(stretches: DataFrame, window: int, k: int, group_bytes: int, label:
     kinds = written(contexts.groupBy("v", "c1", "c2").agg(F.sum("places").alias("n"), F.min(F.struct("d1", "d2", "at")).alias("one"), F.first("bytes").alias("bytes")), f"{label}-kinds")
     open_ = F.sum((F.col("n") == 1).cast("long"))
     groups = written(kinds.groupBy("v").agg(open_.alias("open"), F.sum("bytes").alias("total")).where("open > 0").select("v", "total"), f"{label}-groups")
-    gathered = kinds.join(groups.where(F.col("total") <= group_bytes).select("v"), "v").select("v", "c1", "c2", "n", "one.*")
+    small = groups.where(F.col("total") <= group_bytes)
+    # groups are dealt out in shards of about SHARD_BYTES, each one call of the solver
+    shards = max(1, -(-(small.agg(F.sum("total")).first()[0] or 0) // SHARD_BYTES))
+    gathered = kinds.join(small.select("v"), "v").select("v", "c1", "c2", "n", "one.*")
     inputs = contexts.select("d1", "d2", "at", "body").join(gathered, ["d1", "d2", "at"]).select("v", "c1", "c2", "n", "body")
 
     def solve(table: pa.Table) -> pa.Table:
-        found = repeated_starts(table.column("body").to_pylist(), window)
-        lone = [i for i, n in enumerate(table.column("n").to_pylist()) if n == 1 and found[i]]
+        table = table.sort_by("v")
+        body, places, v = table.column("body").to_pylist(), table.column("n").to_pylist(), np.asarray(table.column("v"))
+        bound = np.flatnonzero(np.diff(v, prepend=v[:1] + 1, append=v[-1:] + 1))
         rows: list[tuple[int, int, int]] = []
-        for i in lone:
-            at = np.asarray(found[i])
-            lo, hi = runs(at, np.zeros_like(at))
-            rows += [(i, int(x), int(y) + window) for x, y in zip(at[lo], at[hi])]
+        for first, end in zip(bound.tolist(), bound[1:].tolist()):
+            for i, starts in enumerate(repeated_starts(body[first:end], window), first):
+                if places[i] == 1 and starts:
+                    at = np.asarray(starts)
+                    lo, hi = runs(at, np.zeros_like(at))
+                    rows += [(i, int(x), int(y) + window) for x, y in zip(at[lo], at[hi])]
         of = pa.array([r[0] for r in rows], pa.int64())
-        return pa.table({"c1": table.column("c1").take(of), "c2": table.column("c2").take(of), "v": table.column("v").take(of), "lo": pa.array([r[1] for r in rows], pa.int64()), "hi": pa.array([r[2] for r in rows], pa.int64())})
+        return pa.table({**{c: table.column(c).take(of) for c in ("c1", "c2", "v")}, "lo": pa.array([r[1] for r in rows], pa.int64()), "hi": pa.array([r[2] for r in rows], pa.int64())})
 
-    solved = inputs.groupBy("v").applyInArrow(solve, "c1 long, c2 long, v long, lo long, hi long")
+    solved = inputs.groupBy(F.pmod(F.xxhash64("v"), F.lit(shards)).alias("shard")).applyInArrow(solve, "c1 long, c2 long, v long, lo long, hi long")
     whole = kinds.where("n > 1").select("c1", "c2", "v", F.lit(0).cast("long").alias("lo"), F.col("bytes").cast("long").alias("hi"))
     answers = written(solved.unionByName(whole), f"{label}-answers")
     single = contexts.where("places = 1").select("v", "c1", "c2", "d1", "d2", "at").join(answers, ["v", "c1", "c2"]).select("d1", "d2", (F.col("at") + F.col("lo")).alias("lo"), (F.col("at") + F.col("hi")).alias("hi"))
@@ -109,17 +117,17 @@ def repeated(stretches: DataFrame, window: int, k: int, group_bytes: int, label:
     return spans_by_document(tagged.withColumn("n", F.length("body").cast("long")), found)
 
 
-def remove(docs: DataFrame, window: int = 400, group_bytes: int = 1 << 20, bytes_out: bool = False) -> DataFrame:
+def remove(docs: DataFrame, window: int = 400, group_bytes: int = 1 << 19, bytes_out: bool = False) -> DataFrame:
     """Per document: ``doc_id, n_bytes, n_removed, n_spans, kept_sha256`` and, if asked for, ``kept`` (binary)."""
     table = stretches = bodies(docs)
-    for k in (window // 8, window // 2):
+    for k in (window // 8, window // 2, 3 * window // 4):
         stretches = refine(stretches, "bytes", window, k, f"suffix{k}")
     spans = written(repeated(stretches, window, window // 2, group_bytes), "suffix-found")
     joined = table.join(spans.withColumnRenamed("doc_id", "of"), (F.col("of").eqNullSafe(F.col("doc_id"))) & (spans["key"] == table["key"]), "left").select("doc_id", "body", "spans")
 
     def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for big in batches:
-            for batch in slices(big, "body"):
+            for batch in slices(big, "body", 1 << 20):
                 s = by_bytes(batch.column("body"))
                 gone = covered(batch, s.offset, len(s.hash))
                 row = s.row()

@@ -124,18 +124,18 @@ def refine(table: DataFrame, unit: str, window: int, k: int, label: str) -> Data
     ``table`` has ``doc_id long, key long, start long, body binary``; so has the result, with shorter bodies.
     Counts are added up before the shuffle; what goes back is a plain join that Spark can split where an anchor is hot.
     """
-    read = UNITS[unit]
+    read, limit = UNITS[unit], 1 << (20 if unit == "bytes" else 21)
     table = table.select("doc_id", "key", "start", "body", F.xxhash64("doc_id", "key", "start").alias("seg"))
 
     def emit(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for whole in batches:
-            for batch in slices(whole, "body"):
+            for batch in slices(whole, "body", limit):
                 row, h, n = anchor_counts(read(batch.column("body")), window, k)
                 yield pa.RecordBatch.from_arrays([as_long(h), batch.column("seg").take(pa.array(row)), pa.array(n, pa.int64())], names=["h", "seg", "n"])
 
     def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for whole in batches:
-            for batch in slices(whole, "body"):
+            for batch in slices(whole, "body", limit):
                 s = read(batch.column("body"))
                 a = anchored(s, window, k)
                 hit = batch.column("hits")
