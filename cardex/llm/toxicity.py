@@ -14,6 +14,7 @@ model is empty and every score is 0.5 less a hair, so nothing is rejected. Only
 
 from __future__ import annotations
 
+import zlib
 from collections.abc import Iterator
 from dataclasses import dataclass
 
@@ -62,7 +63,7 @@ def grams(text: pa.Array, bits: int, orders: tuple[int, ...] = (1, 2, 3), skips:
 
 
 def features(docs: DataFrame, bits: int) -> DataFrame:
-    """``doc_id`` and the sorted set of its coordinates as packed 32-bit numbers; for the bounded training sample."""
+    """``doc_id`` and the sorted set of its coordinates, packed (``unpacked`` reads it); for the bounded training sample."""
 
     def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for whole in batches:
@@ -71,14 +72,18 @@ def features(docs: DataFrame, bits: int) -> DataFrame:
                 key = np.unique((row << bits) | at)
                 offset = np.searchsorted(key, np.arange(batch.num_rows + 1) << bits)
                 at = (key & ((1 << bits) - 1)).astype("<i4")
-                packed = pa.array([at[lo:hi].tobytes() for lo, hi in zip(offset[:-1], offset[1:])], pa.binary())
+                packed = pa.array([zlib.compress(np.diff(at[lo:hi], prepend=np.int32(0)).tobytes(), 1) for lo, hi in zip(offset[:-1], offset[1:])], pa.binary())
                 yield pa.RecordBatch.from_arrays([batch.column("doc_id"), batch.column("toxic"), packed], names=["doc_id", "toxic", "at"])
 
     return docs.select("doc_id", "text", "toxic").mapInArrow(kernel, "doc_id long, toxic int, at binary")
 
 
-def ftrl(rows: list[tuple[np.ndarray, int]], bits: int, alpha: float = 0.3, beta: float = 1.0, l1: float = 12.0, l2: float = 1.0, steps: int = 32_000) -> Model:
-    """Fit by follow-the-regularised-leader with a proximal term; ``rows`` are (coordinates, label), each seen equally often."""
+def unpacked(packed: bytes) -> np.ndarray:
+    return np.cumsum(np.frombuffer(zlib.decompress(packed), dtype="<i4"))
+
+
+def ftrl(rows: list[tuple[bytes, int]], bits: int, alpha: float = 0.3, beta: float = 1.0, l1: float = 12.0, l2: float = 1.0, steps: int = 32_000) -> Model:
+    """Fit by follow-the-regularised-leader with a proximal term; ``rows`` are (packed coordinates, label), each seen equally often."""
     size = 1 << bits
     z, n = np.zeros(size + 1), np.zeros(size + 1)  # the last one is the bias, without L1
 
@@ -92,7 +97,7 @@ def ftrl(rows: list[tuple[np.ndarray, int]], bits: int, alpha: float = 0.3, beta
     order = np.random.default_rng(7)
     for _ in range(-(-steps // max(1, len(rows)))):
         for i in order.permutation(len(rows)):
-            at, label = np.append(rows[i][0], size), rows[i][1]
+            at, label = np.append(unpacked(rows[i][0]), size), rows[i][1]
             w = weights(at)
             g = 1.0 / (1.0 + np.exp(-np.clip(w.sum(), -35, 35))) - label
             seen = n[at]
@@ -103,7 +108,7 @@ def ftrl(rows: list[tuple[np.ndarray, int]], bits: int, alpha: float = 0.3, beta
     return Model(bits, float(w[-1]) if rows else -1e-6, keep, w[keep])
 
 
-def train(docs: DataFrame, labels: DataFrame, bits: int = 20, sample: int = 8000, **rates: float) -> Model:
+def train(docs: DataFrame, labels: DataFrame, bits: int = 20, sample: int = 6000, **rates: float) -> Model:
     """Fit on at most ``sample`` labelled rows outside the held-out fifth, chosen by hash of ``doc_id``."""
     chosen = (
         labels.select(F.col("doc_id").alias("id"), F.col("toxic").cast("int").alias("toxic"))
@@ -113,8 +118,8 @@ def train(docs: DataFrame, labels: DataFrame, bits: int = 20, sample: int = 8000
     )
     # at most `sample` rows of two numbers: small whatever the size of the corpus
     near = docs.select("doc_id", "text").join(F.broadcast(chosen), F.col("doc_id") == F.col("id"))
-    got = sorted(((r["doc_id"], r["toxic"], bytes(r["at"])) for r in features(near, bits).collect()), key=lambda r: (r[0], r[2]))
-    return ftrl([(np.frombuffer(at, dtype="<i4"), int(y)) for _, y, at in got], bits, **rates)
+    got = sorted((tuple(r) for r in features(near, bits).collect()), key=lambda r: (r[0], r[2]))
+    return ftrl([(at, int(y)) for _, y, at in got], bits, **rates)
 
 
 def score(docs: DataFrame, model: Model) -> DataFrame:
