@@ -46,7 +46,7 @@ def op7_suffix_array(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op6_fuzzy_lines(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return fuzzy_lines.digest(documents(spark, sf_dir))
+    return fuzzy_lines.digest(documents(spark, sf_dir), whole=True)
 
 
 def op8_superminhash(spark: SparkSession, sf_dir: str) -> DataFrame:
