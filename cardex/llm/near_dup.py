@@ -24,7 +24,7 @@ import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
 import xxhash
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from .common import MASK, Rolling, Words, as_long, hashes, mixed, slices, written
@@ -179,8 +179,8 @@ def find(docs: DataFrame, width: int = 5, percent: int = 80, block: int = BLOCK_
     """``doc_id, key, n_shingles, component_id, kept`` of every document."""
     docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.xxhash64("doc_id", "text").alias("key"), "text")
     signed = written(signatures(docs, width, bands_for(percent / 100)), "near-signatures")
-    one = F.struct("doc_id", "key")
-    classes = written(signed.where("n > 0").groupBy("d1", "d2").agg(F.min("doc_id").alias("least"), F.min(one).alias("one"), F.first("bands").alias("bands")), "near-classes")
+    one, rank = F.struct("doc_id", "key"), F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", "key")
+    classes = written(signed.where("n > 0").groupBy("d1", "d2").agg(F.min("doc_id").alias("least"), F.min(one).alias("one"), F.min(rank).alias("own"), F.first("bands").alias("bands")), "near-classes")
     rows = classes.select("d1", F.explode("bands").alias("h"))
     heads = written(rows.groupBy("h").agg(F.count("*").alias("n"), F.min("d1").alias("head")).where("n > 1").select("h", "head"), "near-buckets")
     coarse = rows.join(heads, "h").where("d1 <> head").select(F.col("d1").alias("a"), F.col("head").alias("b"))
@@ -191,15 +191,22 @@ def find(docs: DataFrame, width: int = 5, percent: int = 80, block: int = BLOCK_
     wanted = docs.join(chosen.hint("merge"), (docs["key"] == chosen["key"]) & docs["doc_id"].eqNullSafe(chosen["of"])).select("cluster", "d1", "d2", "text")
     sets = written(_sets(wanted, width), "near-sets")
     linked = written(components(_links(sets, percent, block), "near-links").select("node.d1", "node.d2", "component"), "near-components")
-    named = linked.join(classes.select("d1", "d2", "least"), ["d1", "d2"])
-    least = named.groupBy("component").agg(F.min("least").alias("component_id"))
-    answers = written(classes.join(linked, ["d1", "d2"], "left").join(least, "component", "left").select("d1", "d2", F.coalesce("component_id", "least").alias("component_id")), "near-answers")
+    named = linked.join(classes.select("d1", "d2", "least", "own"), ["d1", "d2"])
+    least = named.groupBy("component").agg(F.min("least").alias("component_id"), F.min("own").alias("best"))
+    answers = written(classes.join(linked, ["d1", "d2"], "left").join(least, "component", "left").select("d1", "d2", F.coalesce("component_id", "least").alias("component_id"), F.coalesce("best", "own").alias("best")), "near-answers")
     met = signed.drop("bands").join(answers, ["d1", "d2"], "left").withColumn("component_id", F.when(F.col("n") > 0, F.col("component_id")).otherwise(F.col("doc_id")))
-    return met.select("doc_id", "key", F.col("n").alias("n_shingles"), "component_id", F.col("doc_id").eqNullSafe(F.col("component_id")).alias("kept"))
+    # one row of each component: its least (doc_id, key) with a doc_id before none, and of rows that repeat in full the first
+    turn = F.row_number().over(Window.partitionBy("doc_id", "key").orderBy(F.lit(1)))
+    kept = F.col("n").eqNullSafe(0) | (one.eqNullSafe(F.struct("best.doc_id", "best.key")) & (F.col("turn") == 1))
+    return met.withColumn("turn", turn).select("doc_id", "key", F.col("n").alias("n_shingles"), "component_id", kept.alias("kept"))
 
 
 def keep_one(docs: DataFrame, **options: int) -> DataFrame:
     """The rows of ``docs`` that stand for their component, all columns."""
-    stay = written(find(docs, **options).where("kept").select(F.col("doc_id").alias("_d"), F.col("key").alias("_k")).distinct(), "near-kept")
+    found = find(docs, **options).groupBy(F.col("doc_id").alias("_d"), F.col("key").alias("_k"))
+    stay = found.agg(F.sum(F.col("kept").cast("int")).alias("stays"), F.count("*").alias("times")).where("stays > 0")
+    stay = written(stay.select("_d", "_k", (F.col("stays") < F.col("times")).alias("_many")), "near-kept")
     keyed = docs.withColumn("_key", F.xxhash64(F.col("doc_id").cast("long"), "text"))
-    return keyed.join(stay, (F.col("_key") == F.col("_k")) & F.col("doc_id").eqNullSafe(F.col("_d")), "left_semi").drop("_key")
+    rows = lambda s: keyed.join(s, (F.col("_key") == F.col("_k")) & F.col("doc_id").eqNullSafe(F.col("_d")), "left_semi")
+    # only rows that repeat in full are gathered to pick one
+    return rows(stay.where(~F.col("_many"))).unionByName(rows(stay.where("_many")).dropDuplicates(["doc_id", "_key"])).drop("_key")
