@@ -5,8 +5,8 @@ as many hash buckets. For each place the network sees the ``reach`` tokens befor
 embeddings by position, one hidden layer, then a softmax over classes and one over the members of the token's class, so an exact
 conditional probability costs two square roots of the vocabulary. A document's score is the sum of log P(token | both sides).
 
-Vocabulary counts cover all documents (added up before the shuffle). Training takes a fixed share of the documents, so it grows with the
-corpus: in each round every task runs minibatch Adagrad over its own documents of the round's share, and the tasks' weights are
+Vocabulary counts cover all documents (added up before the shuffle). Training takes all documents, in as many rounds
+as shares: in each round every task runs minibatch Adagrad over its own documents of the round's share, and the tasks' weights are
 averaged, weighed by tokens, in two levels; the driver only ever holds one copy of the network and the numbered words.
 
 Defined results: null, empty and blank texts have 0 tokens, log_prob 0 and mean_log_prob 0; with no token in the corpus, every weight stays
@@ -202,8 +202,8 @@ class Model:
     flat: np.ndarray
 
 
-def train(docs: DataFrame, shape: Shape = Shape(), rounds: int = 3, share: int = 40, rate: float = 0.08, batch_size: int = 512) -> Model:
-    """Train on ``rounds / share`` of all documents, a different part in each round."""
+def train(docs: DataFrame, shape: Shape = Shape(), rounds: int = 4, share: int = 4, rate: float = 0.08, batch_size: int = 512) -> Model:
+    """Train on ``rounds / share`` of all documents (all of them unless told otherwise), a different part in each round."""
     docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
     numbered, counts = vocabulary(docs, shape)
     flat = shape.start(counts)
