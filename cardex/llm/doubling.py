@@ -3,7 +3,7 @@
 Level by level (9, 18, 35 words for the usual target of 35), stretches whose windows repeat are kept and cut down;
 what survives the shorter levels is judged at the target length, where each window of each distinct stretch is
 counted under a 128-bit hash. Stretches that are equal as a whole are judged once and count as often as they occur.
-``longest`` goes on doubling beyond the target to tell how far repeats reach.
+Doubling ends at the target.
 
 Defined results: a null text has no words; texts shorter than the window lose nothing; equal rows (even with one
 ``doc_id``) are different places, so each is a repeat of the other. Only ``doc_id`` and ``text`` are read.
