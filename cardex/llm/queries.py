@@ -34,7 +34,7 @@ def op3_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def op4_pseudo_likelihood(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = documents(spark, sf_dir)
-    return pseudo_lm.score(docs, pseudo_lm.train(docs))
+    return pseudo_lm.score(docs, pseudo_lm.train(docs, words=True))
 
 
 def op5_doubling(spark: SparkSession, sf_dir: str) -> DataFrame:
