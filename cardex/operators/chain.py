@@ -6,16 +6,25 @@ shuffled by segment, and only the directory is ordered as a whole.
 
 from __future__ import annotations
 
+from collections.abc import Sequence
 from dataclasses import dataclass, replace
 
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..functions import keys
+from ..functions.scratch import written
 from . import priority
 
-#: Directory rows sent to every task at most; beyond it the join is left to the planner.
-BROADCAST_SEGMENTS = 2_000_000
+#: Hot prefixes sent to every task at most; beyond it the join is left to the planner.
+BROADCAST_PREFIXES = 200_000
+#: A segment of more rows is cut by longer prefixes unless told otherwise.
+SEGMENT_ROWS = 1_000_000
+
+
+def small(table: DataFrame, most: int = BROADCAST_PREFIXES) -> DataFrame:
+    """``table`` (cheap to count), marked for broadcast if it has at most ``most`` rows."""
+    return F.broadcast(table) if table.count() <= most else table
 
 
 def keyed(desc: DataFrame, p: list[int], r: int = 1) -> DataFrame:
@@ -24,12 +33,15 @@ def keyed(desc: DataFrame, p: list[int], r: int = 1) -> DataFrame:
     return vp.select("id", "vp", keys.primary("vp").alias("pk"), keys.segment("vp", r).alias("seg"))
 
 
-def deepened(rows: DataFrame, hot: list[DataFrame]) -> DataFrame:
-    """Rows whose segments are too large moved to longer prefixes; ``hot[i]`` holds the large prefixes of length i + 1."""
+def deepened(rows: DataFrame, hot: Sequence[DataFrame]) -> DataFrame:
+    """Rows whose segments are too large moved to longer prefixes; ``hot[i]`` holds the large prefixes of length i + 1.
+
+    Segments stay free of prefixes of each other, so they sort like their rows.
+    """
     for length, prefixes in enumerate(hot, 1):
-        large = prefixes.select(F.col("prefix").alias("_hot"))
-        rows = rows.join(F.broadcast(large), F.slice("vp", 1, length) == F.col("_hot"), "left")
-        rows = rows.withColumn("seg", F.when(F.col("_hot").isNotNull(), F.slice("vp", 1, length + 1)).otherwise(F.col("seg"))).drop("_hot")
+        large = small(prefixes.select(F.col("prefix").alias("_hot")))
+        rows = rows.join(large, F.slice("vp", 1, length) == F.col("_hot"), "left")
+        rows = rows.withColumn("seg", F.when(F.col("_hot").isNotNull() & (F.size("seg") <= length), F.slice("vp", 1, length + 1)).otherwise(F.col("seg"))).drop("_hot")
     return rows
 
 
@@ -38,24 +50,32 @@ def hot_prefixes(rows: DataFrame, max_rows: int, longest: int) -> list[DataFrame
     found, left = [], rows
     for length in range(1, longest):
         large = left.groupBy(F.slice("vp", 1, length).alias("prefix")).agg(F.count("*").alias("n")).where(F.col("n") > max_rows)
+        large = written(large, "hot")
+        if large.isEmpty() and length > 1:
+            break
         found.append(large)
-        left = left.join(F.broadcast(large.select("prefix")), F.slice("vp", 1, length) == F.col("prefix"), "left_semi")
+        left = left.join(small(large.select("prefix")), F.slice("vp", 1, length) == F.col("prefix"), "left_semi")
     return found
 
 
 @dataclass(frozen=True)
 class Chain:
-    """``nodes``: id, vp, pk, seg, rank; ``directory``: seg, n, off, head_id, tail_id; ``p`` and prefix length ``r``."""
+    """``nodes``: id, vp, pk, seg, rank; ``directory``: seg, n, off, head_id, tail_id; ``p``, prefix length ``r``, and the prefixes cut further (``hot``)."""
 
     nodes: DataFrame
     directory: DataFrame
     p: list[int]
     r: int = 1
+    hot: tuple[DataFrame, ...] = ()
+
+    def keyed(self, desc: DataFrame) -> DataFrame:
+        """``id, vp, pk, seg`` of arriving rows or queries, by the segments of this chain."""
+        return deepened(keyed(desc, self.p, self.r), self.hot)
 
     def positions(self) -> DataFrame:
         """``id, vp, pk, seg, pos``."""
-        offsets = F.broadcast(self.directory.select("seg", "off"))
-        return self.nodes.join(offsets, "seg").select("id", "vp", "pk", "seg", (F.col("off") + F.col("rank")).alias("pos"))
+        # one row a segment on one side: nodes lie by segment already, and the planner knows whether the directory is small
+        return self.nodes.join(self.directory.select("seg", "off"), "seg").select("id", "vp", "pk", "seg", (F.col("off") + F.col("rank")).alias("pos"))
 
     def links(self) -> DataFrame:
         """``id, pos, prev_id, next_id``; only the rows at the edges of a segment look at the directory."""
@@ -63,7 +83,7 @@ class Chain:
         edges = self.directory.select("seg", "off", F.lag("tail_id").over(whole).alias("before"), F.lead("head_id").over(whole).alias("after"))
         inside = Window.partitionBy("seg").orderBy("rank")
         near = self.nodes.select("id", "seg", "rank", F.lag("id").over(inside).alias("p"), F.lead("id").over(inside).alias("n"))
-        met = near.join(F.broadcast(edges), "seg")
+        met = near.join(edges, "seg")
         return met.select("id", (F.col("off") + F.col("rank")).alias("pos"), F.coalesce("p", "before").alias("prev_id"), F.coalesce("n", "after").alias("next_id"))
 
 
@@ -88,15 +108,17 @@ def ranked(rows: DataFrame) -> DataFrame:
 def build(desc: DataFrame, p: list[int], r: int = 1, max_rows: int | None = None, longest: int = 4) -> Chain:
     """Multi-sort of all rows. With ``max_rows``, segments above it are cut by longer prefixes; the chain stays the same."""
     rows = keyed(desc, p, r)
+    hot: tuple[DataFrame, ...] = ()
     if max_rows is not None:
-        rows = deepened(rows, hot_prefixes(rows, max_rows, longest))
+        hot = tuple(hot_prefixes(rows, max_rows, longest))
+        rows = deepened(rows, hot)
     nodes = ranked(rows)
-    return Chain(nodes, directory(nodes), list(p), r)
+    return Chain(nodes, directory(nodes), list(p), r, hot)
 
 
-def on_base(desc: DataFrame, rule: str = "vc_desc", r: int = 1) -> Chain:
-    """Count, order, build: the preprocessing of a stored set."""
-    return build(desc, priority.order(priority.value_cardinality(desc), rule), r)
+def on_base(desc: DataFrame, rule: str = "vc_desc", r: int = 1, max_rows: int | None = SEGMENT_ROWS) -> Chain:
+    """Count, order, build: the preprocessing of a stored set, its large segments cut further."""
+    return build(desc, priority.order(priority.value_cardinality(desc), rule), r, max_rows)
 
 
 def materialised(chain: Chain) -> Chain:

@@ -7,6 +7,7 @@ from __future__ import annotations
 
 from bisect import bisect_right
 from collections.abc import Callable
+from dataclasses import dataclass, replace
 from functools import reduce
 
 import numpy as np
@@ -17,7 +18,6 @@ from pyspark.sql import functions as F
 from .chain import Chain, directory, keyed, ranked, spliced
 
 
-
 def key_step(step: DataFrame, p: list[int], r: int = 1) -> DataFrame:
     """First phase: rearranged vector and key of each arriving row; no shuffle."""
     return keyed(step, p, r)
@@ -111,39 +111,103 @@ def splice(chain: Chain, sublists: DataFrame, how: str = "directory") -> Chain:
     untouched = chain.nodes.join(sublists.select("seg").distinct(), "seg", "left_anti")
     nodes = untouched.select(*sublists.columns).unionByName(sublists)
     if how == "directory":
-        at = F.struct("vp", "id")
-        per = sublists.groupBy("seg").agg(F.count("*").alias("n"), F.min(at).alias("head"), F.max(at).alias("tail"))
-        fresh = per.select("seg", "n", F.col("head.id").alias("head_id"), F.col("tail.id").alias("tail_id"))
-        kept = chain.directory.select("seg", "n", "head_id", "tail_id").join(fresh.select("seg"), "seg", "left_anti")
-        return Chain(nodes, spliced(kept.unionByName(fresh)), chain.p, chain.r)
+        return replace(chain, nodes=nodes, directory=spliced_directory(chain.directory, sublists))
     if how == "single":
         whole = nodes.coalesce(1).withColumn("pos", (F.row_number().over(Window.orderBy("vp", "id")) - 1).cast("long"))
         first = whole.groupBy("seg").agg(F.min("pos").alias("off"))
         one = whole.join(first, "seg").select("id", "vp", "pk", "seg", (F.col("pos") - F.col("off")).alias("rank"))
-        return Chain(one, directory(one), chain.p, chain.r)
+        return replace(chain, nodes=one, directory=directory(one))
     raise ValueError(f"no way to splice {how}")
 
 
+def spliced_directory(before: DataFrame, sublists: DataFrame) -> DataFrame:
+    """The directory with the rows of the touched segments replaced; one row a segment is all it reads."""
+    at = F.struct("vp", "id")
+    per = sublists.groupBy("seg").agg(F.count("*").alias("n"), F.min(at).alias("head"), F.max(at).alias("tail"))
+    fresh = per.select("seg", "n", F.col("head.id").alias("head_id"), F.col("tail.id").alias("tail_id"))
+    kept = before.select("seg", "n", "head_id", "tail_id").join(fresh.select("seg"), "seg", "left_anti")
+    return spliced(kept.unionByName(fresh))
+
+
 def unseen(chain: Chain, rows: DataFrame) -> DataFrame:
     """Rows of a step whose key has no stored segment."""
     return rows.join(chain.directory.select("seg"), "seg", "left_anti")
 
 
-def ingest_step(chain: Chain, step: DataFrame, how: str = "window", splice_how: str = "directory") -> Chain:
-    """One step, end to end. Rows whose id is stored already are re-sent ones and change nothing."""
-    fresh = step.dropDuplicates(["id"]).join(chain.nodes.select("id"), "id", "left_anti")
-    rows = key_step(fresh, chain.p, chain.r)
-    return splice(chain, merge_segments(rows, fetch(chain.nodes, rows), how), splice_how)
+def once(rows: DataFrame) -> DataFrame:
+    """One row of each id: of several vectors under one id the least counts."""
+    return rows.groupBy("id").agg(F.min(F.struct("vp", "pk", "seg")).alias("x")).select("id", "x.vp", "x.pk", "x.seg")
+
+
+def arriving(rows: DataFrame, stored: DataFrame, ids: DataFrame | None = None) -> DataFrame:
+    """Keyed rows of a step that are new.
+
+    A row sent again has its vector's segment, so only the touched segments (``stored``) need to be looked at. Whether an id
+    is stored under another vector, in a segment that the step may not touch, is asked of ``ids`` where that is given.
+    """
+    return once(rows).join((stored if ids is None else ids).select("id"), "id", "left_anti")
 
 
-def ingest_storm(chain: Chain, steps: DataFrame, keep: Callable[[DataFrame], DataFrame], how: str = "window") -> Chain:
-    """All steps in order; ``keep`` cuts lineage after each (a checkpoint or a written table)."""
+def ingest_step(chain: Chain, step: DataFrame, how: str = "window", splice_how: str = "directory", ids: DataFrame | None = None) -> Chain:
+    """One step, end to end. Rows that are stored already (same id and vector) are re-sent ones and change nothing."""
+    rows = chain.keyed(step)
+    stored = fetch(chain.nodes, rows)
+    return splice(chain, merge_segments(arriving(rows, stored, ids), stored, how), splice_how)
+
+
+@dataclass(frozen=True)
+class Layers:
+    """A chain during a storm: the stored nodes, never rewritten, and the sublists of each step over them.
+
+    ``top`` holds the current rows of every segment that any step has touched, ``touched`` the step each of them comes from.
+    """
+
+    chain: Chain
+    tops: tuple[DataFrame, ...] = ()  # id, vp, pk, seg, rank: sublists by step
+    directory: DataFrame | None = None
+
+    def fetch(self, segs: DataFrame) -> DataFrame:
+        """Rows of the segments ``segs (seg)``: of each the latest layer that has it."""
+        out, left = [], segs.select("seg").distinct()
+        for layer in reversed(self.tops):
+            out.append(layer.join(left, "seg", "left_semi"))
+            left = left.join(layer.where("rank = 0").select("seg"), "seg", "left_anti")
+        out.append(self.chain.nodes.join(left, "seg", "left_semi").select("id", "vp", "pk", "seg", "rank"))
+        return union_of(*out)
+
+    def step(self, rows: DataFrame, keep: Callable[[DataFrame], DataFrame], how: str = "window") -> Layers:
+        """One more step (descriptors ``id, v``): writes the sublists of the segments it touches, and nothing else of the nodes."""
+        arrived = keep(self.chain.keyed(rows))
+        stored = self.fetch(arrived)
+        sublists = keep(merge_segments(arriving(arrived, stored), stored, how).select("id", "vp", "pk", "seg", "rank"))
+        return Layers(self.chain, (*self.tops, sublists), keep(spliced_directory(self.directory or self.chain.directory, sublists)))
+
+    def folded(self) -> Chain:
+        """The chain with all layers in place."""
+        nodes, over = [], None
+        for layer in reversed(self.tops):
+            nodes.append(layer if over is None else layer.join(over, "seg", "left_anti"))
+            segs = layer.where("rank = 0").select("seg")
+            over = segs if over is None else over.unionByName(segs)
+        base = self.chain.nodes.select("id", "vp", "pk", "seg", "rank")
+        nodes.append(base if over is None else base.join(over, "seg", "left_anti"))
+        return replace(self.chain, nodes=union_of(*nodes), directory=self.directory or self.chain.directory)
+
+
+def ingest_storm(chain: Chain, steps: DataFrame, keep: Callable[[DataFrame], DataFrame], how: str = "window", fold_every: int = 16) -> Chain:
+    """All steps in order; ``keep`` cuts lineage (a checkpoint or a written table).
+
+    A step writes its own segments over the stored ones; after ``fold_every`` of them the layers are folded into one, so the
+    rewriting of untouched rows is shared by that many steps.
+    """
     numbers = [r["step"] for r in steps.select("step").distinct().orderBy("step").collect()]  # as many as steps
+    layers = Layers(chain)
     for number in numbers:
-        done = ingest_step(chain, steps.where(F.col("step") == number).select("id", "v"), how)
-        nodes = keep(done.nodes)
-        chain = Chain(nodes, keep(directory(nodes)), chain.p, chain.r)
-    return chain
+        layers = layers.step(steps.where(F.col("step") == number).select("id", "v"), keep, how)
+        if len(layers.tops) >= fold_every:
+            done = layers.folded()
+            layers = Layers(replace(done, nodes=keep(done.nodes)))
+    return layers.folded()
 
 
 def delta(before: DataFrame, after: DataFrame) -> DataFrame:

@@ -6,7 +6,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..functions import keys
-from .chain import Chain, keyed
+from .chain import Chain
 
 #: Wanted positions (queries times window) sent to every task at most; more are met by a shuffle.
 BROADCAST_POSITIONS = 5_000_000
@@ -17,7 +17,7 @@ def locate(chain: Chain, queries: DataFrame, indexed: bool = True) -> DataFrame:
 
     Queries meet only the segments of their keys; ranks come from a running count there, offsets from the directory.
     """
-    rows = keyed(queries, chain.p, chain.r)
+    rows = chain.keyed(queries)
     tie = F.col("id") if indexed else F.lit(-(1 << 63)).cast("long")
     asked = rows.select(F.col("id").alias("qid"), "vp", "seg", tie.alias("tie"), F.lit(0).alias("stored"))
     near = chain.nodes.join(rows.select("seg").distinct(), "seg", "left_semi")
@@ -28,7 +28,7 @@ def locate(chain: Chain, queries: DataFrame, indexed: bool = True) -> DataFrame:
     known = chain.directory.select("seg", "n").unionByName(rows.select("seg").distinct().select("seg", F.lit(0).cast("long").alias("n")))
     per = known.groupBy("seg").agg(F.sum("n").alias("n"))
     offsets = per.select("seg", F.coalesce(F.sum("n").over(Window.orderBy("seg").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0)).alias("off"))
-    return counted.join(F.broadcast(offsets), "seg").select("qid", F.col("vp").alias("qvp"), (F.col("off") + F.col("smaller")).cast("long").alias("pos_q"))
+    return counted.join(offsets, "seg").select("qid", F.col("vp").alias("qvp"), (F.col("off") + F.col("smaller")).cast("long").alias("pos_q"))
 
 
 def windowed(located: DataFrame, w: int, indexed: bool = True) -> DataFrame:

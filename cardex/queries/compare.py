@@ -29,12 +29,6 @@ for _how in ("task", "bisect"):
             return baselines.sequential(on.stored, on.storm, how).links()
 
 
-@query("seq_chain_job", f"{S.chained('PAG5', '(id % 5 <> 4 OR id < 15)')} SELECT id, pos, prev_id, next_id FROM c")
-def seq_chain_job(spark, sf_dir):
-    on = On(spark, sf_dir, "PAG5")
-    return baselines.sequential(on.stored, on.storm.where("id < 15"), "job", written).links()
-
-
 @query("rebuild_chain", f"{S.chained('LIN6')} SELECT id, pos, prev_id, next_id FROM c")
 def rebuild_chain(spark, sf_dir):
     on = On(spark, sf_dir, "LIN6")
@@ -46,7 +40,7 @@ for _s, _tail in _each(("E64", "DOC27", "PAG5"), "E64"):
     @query(f"knn_exact{_tail}", f"{S.searched(_s, 1, 10)} SELECT * FROM exact")
     def knn_exact(spark, sf_dir, s=_s):
         on = On(spark, sf_dir, s)
-        return baselines.brute_force(on.desc, on.first_queries(), 10)
+        return baselines.brute_force(on.desc, on.asked(), 10)
 
 
 def _lsh_sql(s: str, bands: int = 4, bits: int = 6) -> str:
@@ -60,7 +54,7 @@ def _lsh_sql(s: str, bands: int = 4, bits: int = 6) -> str:
         codes.append(" + ".join(terms))
     return f"""WITH d AS MATERIALIZED ({S.SETS[s]}), m AS (SELECT list(c ORDER BY i) AS c FROM (SELECT i, CAST(floor(avg(x) + 0.5) AS BIGINT) AS c FROM (SELECT unnest(v) AS x, generate_subscripts(v, 1) AS i FROM d WHERE id % 5 <> 4) GROUP BY i)),
 h AS MATERIALIZED (SELECT id, v, [{', '.join(codes)}] AS code FROM d, m), e AS (SELECT id, v, unnest(code) AS code, generate_subscripts(code, 1) AS band FROM h),
-q AS (SELECT * FROM e WHERE id IN (SELECT id FROM d WHERE id % 5 = 4 ORDER BY id LIMIT 50)),
+q AS (SELECT * FROM e WHERE id % 100 = 0),
 cand AS (SELECT DISTINCT q.id AS qid, e.id, {S.l2('q.v', 'e.v')} AS dist FROM q JOIN e USING (band, code) WHERE q.id <> e.id)
 SELECT * FROM (SELECT qid, CAST(row_number() OVER (PARTITION BY qid ORDER BY dist, id) AS BIGINT) AS rnk, id, dist FROM cand) WHERE rnk <= 10"""
 
@@ -70,7 +64,7 @@ for _s, _tail in _each(("E64", "DOC27"), "E64"):
     @query(f"knn_lsh{_tail}", _lsh_sql(_s))
     def knn_lsh(spark, sf_dir, s=_s):
         on = On(spark, sf_dir, s)
-        return baselines.lsh(on.desc, on.first_queries(), baselines.centre_of(on.base), 10)
+        return baselines.lsh(on.desc, on.asked(), baselines.centre_of(on.base), 10)
 
 
 @query("knn_mllib_lsh")
@@ -81,7 +75,7 @@ def knn_mllib_lsh(spark, sf_dir):
 
     rows = table(spark, sf_dir, "embeddings").select("vec_id", array_to_vector(F.col("embedding").cast("array<double>")).alias("x"))
     model = BucketedRandomProjectionLSH(inputCol="x", outputCol="h", bucketLength=1.0, numHashTables=3, seed=1).fit(rows)
-    near = model.approxSimilarityJoin(rows.where("vec_id % 50 = 4"), rows, 1.2, "dist").where("datasetA.vec_id <> datasetB.vec_id")
+    near = model.approxSimilarityJoin(rows.where("vec_id % 100 = 0"), rows, 1.2, "dist").where("datasetA.vec_id <> datasetB.vec_id")
     return search.topk(near.select(F.col("datasetA.vec_id").alias("qid"), F.col("datasetB.vec_id").alias("id"), "dist"), 10)
 
 
@@ -90,7 +84,7 @@ KD_DEPTH = 4
 
 def _kd_sql(s: str, tree: int, depth: int = KD_DEPTH) -> str:
     """CTEs: base leaves (leaf) and every row's descent (desc0 ... ) of one tree, named by the tree."""
-    out = [f"t{tree}l0 AS (SELECT id, v, CAST(1 AS BIGINT) AS node FROM base)", f"t{tree}q0 AS (SELECT id, v, CAST(1 AS BIGINT) AS node FROM storm)"]
+    out = [f"t{tree}l0 AS (SELECT id, v, CAST(1 AS BIGINT) AS node FROM base)", f"t{tree}q0 AS (SELECT id, v, CAST(1 AS BIGINT) AS node FROM d WHERE id % 5 = 4 OR id % 100 = 0)"]
     for level in range(depth):
         dim = f"p.p[{(level + 7 * tree) % D[s]} + 1] + 1"
         out.append(f"t{tree}x{level} AS MATERIALIZED (SELECT id, v, node, v[{dim}] AS x, row_number() OVER (PARTITION BY node ORDER BY v[{dim}], id) AS rn, count(*) OVER (PARTITION BY node) AS n FROM t{tree}l{level}, p)")
@@ -110,24 +104,24 @@ def kd_leaves(spark, sf_dir):
     return ingest.union_of(*[rows.select(F.lit(t).alias("tree"), "id", "node") for t, (rows, _) in enumerate(_trees(on))])
 
 
-@query("kd_insert", f"{S.keyed('E64')}, {_kd_sql('E64', 0)} SELECT id, node FROM t0q{KD_DEPTH}")
+@query("kd_insert", f"{S.keyed('E64')}, {_kd_sql('E64', 0)} SELECT id, node FROM t0q{KD_DEPTH} WHERE id % 5 = 4")
 def kd_insert(spark, sf_dir):
     on = On(spark, sf_dir, "E64")
     _, splits = baselines.kd_leaves(on.base, on.p, KD_DEPTH, 0, written)
     return baselines.kd_descend(on.storm, splits, on.p, KD_DEPTH, 0).select("id", "node")
 
 
-@query("knn_kd", f"""{S.keyed('E64')}, {_kd_sql('E64', 0)}, {_kd_sql('E64', 1)}, f AS (SELECT id FROM storm ORDER BY id LIMIT 50),
-cand AS (SELECT DISTINCT * FROM (SELECT q.id AS qid, l.id, {S.l2('q.v', 'l.v')} AS dist FROM t0q{KD_DEPTH} q JOIN t0l{KD_DEPTH} l USING (node) UNION ALL SELECT q.id, l.id, {S.l2('q.v', 'l.v')} FROM t1q{KD_DEPTH} q JOIN t1l{KD_DEPTH} l USING (node)) WHERE qid IN (SELECT id FROM f))
+@query("knn_kd", f"""{S.keyed('E64')}, {_kd_sql('E64', 0)}, {_kd_sql('E64', 1)}, f AS (SELECT id FROM d WHERE id % 100 = 0),
+cand AS (SELECT DISTINCT * FROM (SELECT q.id AS qid, l.id, {S.l2('q.v', 'l.v')} AS dist FROM t0q{KD_DEPTH} q JOIN t0l{KD_DEPTH} l USING (node) UNION ALL SELECT q.id, l.id, {S.l2('q.v', 'l.v')} FROM t1q{KD_DEPTH} q JOIN t1l{KD_DEPTH} l USING (node)) WHERE qid IN (SELECT id FROM f) AND qid <> id)
 SELECT * FROM (SELECT qid, CAST(row_number() OVER (PARTITION BY qid ORDER BY dist, id) AS BIGINT) AS rnk, id, dist FROM cand) WHERE rnk <= 10""")
 def knn_kd(spark, sf_dir):
     on = On(spark, sf_dir, "E64")
     grown = _trees(on)
-    asked = [baselines.kd_descend(on.first_queries(), splits, on.p, KD_DEPTH, t) for t, (_, splits) in enumerate(grown)]
+    asked = [baselines.kd_descend(on.asked(), splits, on.p, KD_DEPTH, t) for t, (_, splits) in enumerate(grown)]
     return baselines.kd_search([rows for rows, _ in grown], asked, 10)
 
 
-CONTROL_SQL = f"""{S.keyed('E64')}, h AS MATERIALIZED (SELECT id, vp, row_number() OVER (ORDER BY md5(CAST(id AS VARCHAR))) - 1 AS pos FROM r), q AS (SELECT * FROM h WHERE id % 5 = 4 ORDER BY id LIMIT 50),
+CONTROL_SQL = f"""{S.keyed('E64')}, h AS MATERIALIZED (SELECT id, vp, row_number() OVER (ORDER BY md5(CAST(id AS VARCHAR))) - 1 AS pos FROM r), q AS (SELECT * FROM h WHERE id % 100 = 0),
 cand AS (SELECT q.id AS qid, h.id, {S.l2('q.vp', 'h.vp')} AS dist FROM q JOIN h ON h.pos BETWEEN q.pos - 20 AND q.pos + 20 AND h.id <> q.id)
 SELECT * FROM (SELECT qid, CAST(row_number() OVER (PARTITION BY qid ORDER BY dist, id) AS BIGINT) AS rnk, id, dist FROM cand) WHERE rnk <= 10"""
 
@@ -137,7 +131,7 @@ def control_window(spark, sf_dir):
     """The same window and ranking over an order that means nothing."""
     on = On(spark, sf_dir, "E64")
     order = baselines.hashed_order(on.desc, on.p)
-    asked = order.positions().join(on.first_queries().select("id"), "id").select(F.col("id").alias("qid"), F.col("vp").alias("qvp"), F.col("pos").alias("pos_q"))
+    asked = order.positions().join(on.asked().select("id"), "id").select(F.col("id").alias("qid"), F.col("vp").alias("qvp"), F.col("pos").alias("pos_q"))
     return search.topk(search.distances(search.candidates(order, asked, 20)), 10)
 
 
@@ -269,14 +263,14 @@ for _s, _tail in _each(("E64", "DOC27", "DOC26", "PAG5"), "E64"):
     @query(f"recall_at_k{_tail}", f"{S.searched(_s, 40, 10)} {RECALL_SQL}")
     def recall_at_k(spark, sf_dir, s=_s):
         on = On(spark, sf_dir, s)
-        return measures.recall(search.search(on.chain, on.first_queries(), 40, 10), baselines.brute_force(on.desc, on.first_queries(), 10))
+        return measures.recall(search.search(on.kept, on.asked(), 40, 10), baselines.brute_force(on.desc, on.asked(), 10))
 
 
 @query("label_precision", f"{S.searched('E64', 40, 10)}, j AS (SELECT t.qid, avg(CASE WHEN a.label = b.label THEN 1.0 ELSE 0.0 END) AS r FROM topk t JOIN embeddings a ON a.vec_id = t.id JOIN embeddings b ON b.vec_id = t.qid GROUP BY t.qid) SELECT round(avg(r), 6) AS precision FROM j")
 def label_precision(spark, sf_dir):
     on = On(spark, sf_dir, "E64")
     labels = table(spark, sf_dir, "embeddings").select(F.col("vec_id").alias("id"), "label")
-    return measures.label_agreement(search.search(on.chain, on.first_queries(), 40, 10), labels)
+    return measures.label_agreement(search.search(on.kept, on.asked(), 40, 10), labels)
 
 
 COST_N_SQL = f"""{S.keyed('ORD5')}, b AS (SELECT pk, count(*) AS v FROM r WHERE id % 5 <> 4 GROUP BY pk), s AS (SELECT r.*, coalesce(v, 0) AS v FROM r LEFT JOIN b USING (pk) WHERE id % 5 = 4)
@@ -339,9 +333,9 @@ ACCURACY = (5, 20, 80)
 @query("accuracy_preserved", " UNION ALL ".join(f"(SELECT {2 * w} AS radius, x.recall AS one_by_one, x.recall AS storm FROM ({S.searched('DOC27', w, 10)} {RECALL_SQL}) x)" for w in ACCURACY))
 def accuracy_preserved(spark, sf_dir):
     on = On(spark, sf_dir, "DOC27")
-    asked = written(on.first_queries(), "queries")
+    asked = written(on.asked(), "queries")
     truth = written(baselines.brute_force(on.desc, asked, 10), "truth")
-    kept = lambda c: chains.Chain(written(c.nodes, "nodes"), written(c.directory, "directory"), c.p, c.r)
+    kept = lambda c: chains.replace(c, nodes=written(c.nodes, "nodes"), directory=written(c.directory, "directory"))
     both = [kept(baselines.sequential(on.stored, on.storm)), kept(_stormed(on, "log", 60, 20))]
     rows = []
     for w in ACCURACY:
@@ -353,8 +347,8 @@ def accuracy_preserved(spark, sf_dir):
 @query("fig2_candidates", " UNION ALL ".join(f"(SELECT {2 * w} AS radius, x.n AS n_candidates FROM ({S.searched('DOC27', w, 10)} SELECT count(*) AS n FROM cand) x)" for w in (5, 10, 20, 40, 80)))
 def fig2_candidates(spark, sf_dir):
     on = On(spark, sf_dir, "DOC27")
-    located = written(search.locate(on.chain, on.first_queries()), "located")
-    one = lambda w: search.candidates(on.chain, located, w).agg(F.count("*").alias("n_candidates")).select(F.lit(2 * w).alias("radius"), "n_candidates")
+    located = written(search.locate(on.kept, on.asked()), "located")
+    one = lambda w: search.candidates(on.kept, located, w).agg(F.count("*").alias("n_candidates")).select(F.lit(2 * w).alias("radius"), "n_candidates")
     return reduce(DataFrame.unionByName, [one(w) for w in (5, 10, 20, 40, 80)])
 
 
@@ -363,7 +357,7 @@ def ablation_priority(spark, sf_dir):
     out = []
     for rule in ("vc_desc", "vc_asc", "identity", "hash"):
         on = On(spark, sf_dir, "DOC27", rule)
-        out.append(measures.recall(search.search(on.chain, on.first_queries(), 20, 10), baselines.brute_force(on.desc, on.first_queries(), 10)).select(F.lit(rule).alias("rule"), "recall"))
+        out.append(measures.recall(search.search(on.kept, on.asked(), 20, 10), baselines.brute_force(on.desc, on.asked(), 10)).select(F.lit(rule).alias("rule"), "recall"))
     return reduce(DataFrame.unionByName, out)
 
 

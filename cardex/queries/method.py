@@ -29,7 +29,9 @@ class On:
 
     @cached_property
     def desc(self) -> DataFrame:
-        return descriptors(self.spark, self.sf_dir, self.name)
+        found = descriptors(self.spark, self.sf_dir, self.name)
+        # letter counts of texts cost far more than reading them back
+        return written(found, "descriptors") if self.name.startswith("DOC") else found
 
     @property
     def base(self) -> DataFrame:
@@ -53,7 +55,22 @@ class On:
         """Over the base alone."""
         return chains.build(self.base, self.p)
 
+    @cached_property
+    def kept(self) -> chains.Chain:
+        """The chain over all rows, written once: a search reads it several times."""
+        return chains.Chain(written(self.chain.nodes, "nodes"), written(self.chain.directory, "directory"), self.p)
+
+    @cached_property
+    def adaptive(self) -> chains.Chain:
+        """Over the base, segments above 16 rows cut by longer prefixes."""
+        return chains.build(self.base, self.p, max_rows=16)
+
+    def asked(self) -> DataFrame:
+        """The queries: every row whose id is divisible by 100."""
+        return self.desc.where(F.col("id") % 100 == 0)
+
     def first_queries(self, n: int = 50) -> DataFrame:
+        """A few rows of the storm, for tests."""
         return self.storm.orderBy("id").limit(n)
 
 
@@ -182,23 +199,23 @@ def chain_invariants(spark, sf_dir):
     return chains.check(on.chain.links(), on.chain.positions())
 
 
-@query("segment_fetch", f"{S.keyed('ORD5')} SELECT id, pk, array_to_string(vp, ',') AS vp FROM r WHERE id % 5 <> 4 AND pk IN (SELECT pk FROM r WHERE id % 5 = 4 AND id < 500)")
+@query("segment_fetch", f"{S.keyed('ORD5')} SELECT id, pk, array_to_string(vp, ',') AS vp FROM r WHERE id % 5 <> 4 AND pk IN (SELECT pk FROM r WHERE id % 5 = 4)")
 def segment_fetch(spark, sf_dir):
     on = On(spark, sf_dir, "ORD5")
     store = Store(spark, folder(spark, "store"))
     store.write_base(on.stored)
-    asked = chains.keyed(on.storm.where("id < 500"), on.p)
+    asked = chains.keyed(on.storm, on.p)
     return store.segments(asked).select("id", "pk", text(F.col("vp")).alias("vp"))
 
 
 def _locate_sql(s: str, condition: str) -> str:
-    return f"{S.keyed(s)}, b AS (SELECT * FROM r WHERE id % 5 <> 4), q AS (SELECT * FROM r WHERE id % 5 = 4 {condition}) SELECT q.id AS qid, CAST(count(b.id) AS BIGINT) AS pos_q FROM q LEFT JOIN b ON b.vp < q.vp GROUP BY q.id"
+    return f"{S.keyed(s)}, b AS (SELECT * FROM r WHERE id % 5 <> 4), q AS (SELECT * FROM r WHERE {condition or 'id % 5 = 4'}) SELECT q.id AS qid, CAST(count(b.id) AS BIGINT) AS pos_q FROM q LEFT JOIN b ON b.vp < q.vp GROUP BY q.id"
 
 
-@query("locate_one", _locate_sql("PAG5", "AND id = 4"))
+@query("locate_one", _locate_sql("PAG5", "id % 100 = 0"))
 def locate_one(spark, sf_dir):
     on = On(spark, sf_dir, "PAG5")
-    return search.locate(on.stored, on.storm.where("id = 4"), indexed=False).select("qid", "pos_q")
+    return search.locate(on.stored, on.asked(), indexed=False).select("qid", "pos_q")
 
 
 @query("storm_steps", f"{S.stepped('ORD5', 'normal', 60)} SELECT id, sec, step FROM st")
@@ -259,9 +276,9 @@ for _s, _tail in _each(("E64", "DOC27", "PAG5", "LIN6"), "E64"):
         return ingest.ingest_step(on.stored, on.storm).links()
 
 
-def _stormed(on: On, shape: str, frame: int, length: int) -> chains.Chain:
+def _stormed(on: On, shape: str, frame: int, length: int, stored: chains.Chain | None = None, **options: int) -> chains.Chain:
     steps = storm.assign_steps(on.storm, storm.schedule(on.spark, shape, frame, on.storm), length)
-    return ingest.ingest_storm(on.stored, written(steps, "steps"), written)
+    return ingest.ingest_storm(stored or on.stored, written(steps, "steps"), written, **options)
 
 
 for _s, _tail in _each(("E64", "ORD5"), "E64"):
@@ -271,6 +288,20 @@ for _s, _tail in _each(("E64", "ORD5"), "E64"):
         return _stormed(On(spark, sf_dir, s), "exp", 60, 15).links()
 
 
+@query("ingest_adaptive", f"{S.chained('LIN6')} SELECT id, pos, prev_id, next_id FROM c")
+def ingest_adaptive(spark, sf_dir):
+    """A step into a chain whose large segments are cut by longer prefixes."""
+    on = On(spark, sf_dir, "LIN6")
+    return ingest.ingest_step(on.adaptive, on.storm).links()
+
+
+@query("ingest_storm_adaptive", f"{S.chained('LIN6')} SELECT id, pos, prev_id, next_id FROM c")
+def ingest_storm_adaptive(spark, sf_dir):
+    """The same, step by step, with the layers of steps folded on the way."""
+    on = On(spark, sf_dir, "LIN6")
+    return _stormed(on, "normal", 60, 15, on.adaptive, fold_every=3).links()
+
+
 @query("ingest_unseen_pk", f"{S.keyed('DOC27')} SELECT id, pk FROM r WHERE id % 5 = 4 AND pk NOT IN (SELECT pk FROM r WHERE id % 5 <> 4)")
 def ingest_unseen_pk(spark, sf_dir):
     on = On(spark, sf_dir, "DOC27")
@@ -294,9 +325,9 @@ def ingest_duplicates(spark, sf_dir):
     return done.positions().join(shared, "vp", "left_semi").select("id", "pos")
 
 
-@query("ingest_one_pk", "SELECT CAST(o_orderkey AS BIGINT) AS id, CAST(row_number() OVER (ORDER BY CAST(o_custkey % 256 AS INTEGER), o_orderkey) - 1 AS BIGINT) AS pos FROM orders WHERE o_orderkey < 2000")
+@query("ingest_one_pk", "SELECT CAST(o_orderkey AS BIGINT) AS id, CAST(row_number() OVER (ORDER BY CAST(o_custkey % 256 AS INTEGER), o_orderkey) - 1 AS BIGINT) AS pos FROM orders")
 def ingest_one_pk(spark, sf_dir):
-    desc = On(spark, sf_dir, "ORD5").desc.where("id < 2000").select("id", F.array(F.lit(7), F.col("v")[0]).alias("v"))
+    desc = On(spark, sf_dir, "ORD5").desc.select("id", F.array(F.lit(7), F.col("v")[0]).alias("v"))
     base, arriving = base_and_storm(desc)
     return ingest.ingest_step(chains.build(base, [0, 1]), arriving).links().select("id", "pos")
 
@@ -330,7 +361,7 @@ def priority_drift(spark, sf_dir):
 @query("search_locate", f"{S.chained('E64')} SELECT id AS qid, pos AS pos_q FROM c WHERE id % 5 = 4")
 def search_locate(spark, sf_dir):
     on = On(spark, sf_dir, "E64")
-    return search.locate(on.chain, on.storm).select("qid", "pos_q")
+    return search.locate(on.kept, on.storm).select("qid", "pos_q")
 
 
 @query("search_locate_unseen", _locate_sql("DOC27", ""))
@@ -342,19 +373,19 @@ def search_locate_unseen(spark, sf_dir):
 @query("search_candidates", f"{S.searched('E64', 10, 10)} SELECT qid, id, pos, side FROM cand")
 def search_candidates(spark, sf_dir):
     on = On(spark, sf_dir, "E64")
-    return search.candidates(on.chain, search.locate(on.chain, on.first_queries()), 10).select("qid", "id", "pos", "side")
+    return search.candidates(on.kept, search.locate(on.kept, on.asked()), 10).select("qid", "id", "pos", "side")
 
 
 @query("search_distances", f"{S.searched('DOC27', 10, 10)} SELECT qid, id, dist FROM cand")
 def search_distances(spark, sf_dir):
     on = On(spark, sf_dir, "DOC27")
-    return search.distances(search.candidates(on.chain, search.locate(on.chain, on.first_queries()), 10))
+    return search.distances(search.candidates(on.kept, search.locate(on.kept, on.asked()), 10))
 
 
 @query("search_topk", f"{S.searched('ORD5', 20, 10)} SELECT * FROM topk")
 def search_topk(spark, sf_dir):
     on = On(spark, sf_dir, "ORD5")
-    return search.topk(search.distances(search.candidates(on.chain, search.locate(on.chain, on.first_queries()), 20)), 10)
+    return search.topk(search.distances(search.candidates(on.kept, search.locate(on.kept, on.asked()), 20)), 10)
 
 
 for _s, _tail in _each(SMALL, "E64"):
@@ -362,7 +393,7 @@ for _s, _tail in _each(SMALL, "E64"):
     @query(f"search_knn{_tail}", f"{S.searched(_s, 40, 10)} SELECT * FROM topk")
     def search_knn(spark, sf_dir, s=_s):
         on = On(spark, sf_dir, s)
-        return search.search(on.chain, on.first_queries(), 40, 10)
+        return search.search(on.kept, on.asked(), 40, 10)
 
 
 for _metric in ("l1", "cosine"):
@@ -371,8 +402,8 @@ for _metric in ("l1", "cosine"):
     def search_metric(spark, sf_dir, metric=_metric):
         on = On(spark, sf_dir, "E64")
         if metric == "l1":
-            return search.search(on.chain, on.first_queries(), 40, 10, metric)
-        found = search.candidates(on.chain, search.locate(on.chain, on.first_queries()), 40)
+            return search.search(on.kept, on.asked(), 40, 10, metric)
+        found = search.candidates(on.kept, search.locate(on.kept, on.asked()), 40)
         return search.distances(found, metric).withColumn("dist", F.round("dist", 6))
 
 
@@ -388,7 +419,7 @@ for _name, _table, _qid in (("search_external", "benchmark", "item_id"), ("searc
     @query(_name, _external_sql(_table, _qid))
     def search_external(spark, sf_dir, t=_table):
         on = On(spark, sf_dir, "DOC27")
-        return search.search(on.chain, text_queries(spark, sf_dir, t), 20, 5, indexed=False)
+        return search.search(on.kept, text_queries(spark, sf_dir, t), 20, 5, indexed=False)
 
 
 for _s, _tail in _each(("E64", "DOC27"), "E64"):
@@ -397,10 +428,26 @@ for _s, _tail in _each(("E64", "DOC27"), "E64"):
     def search_after_storm(spark, sf_dir, s=_s):
         on = On(spark, sf_dir, s)
         done = ingest.ingest_step(on.stored, on.storm)
-        return search.search(done, on.first_queries(), 20, 10)
+        done = chains.Chain(written(done.nodes, "nodes"), written(done.directory, "directory"), on.p)
+        return search.search(done, on.asked(), 20, 10)
+
+
+@query("search_adaptive", f"{S.searched('LIN6', 20, 10)} SELECT * FROM topk")
+def search_adaptive(spark, sf_dir):
+    """Search of a chain whose segments are of several lengths, after a storm over it."""
+    on = On(spark, sf_dir, "LIN6")
+    done = ingest.ingest_step(on.adaptive, on.storm)
+    done = chains.replace(done, nodes=written(done.nodes, "nodes"), directory=written(done.directory, "directory"))
+    return search.search(done, on.asked(), 20, 10)
+
+
+@query("search_locate_adaptive", _locate_sql("LIN6", ""))
+def search_locate_adaptive(spark, sf_dir):
+    on = On(spark, sf_dir, "LIN6")
+    return search.locate(on.adaptive, on.storm, indexed=False).select("qid", "pos_q")
 
 
 def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Count, order, build, ingest the storm, search the result."""
     on = On(spark, sf_dir, "E64")
-    return search.search(ingest.ingest_step(on.stored, on.storm), on.first_queries(), 40, 10)
+    return search.search(ingest.ingest_step(on.stored, on.storm), on.asked(), 40, 10)

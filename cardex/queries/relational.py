@@ -11,6 +11,8 @@ from ..functions.user import register, vector_distance, vector_range
 from ..operators import chain as chains
 from ..operators import ingest, search, storm
 from ..operators.joins import as_of, interval_join, salted_join
+from ..operators.baselines import QUERY_BLOCK
+from ..operators.chain import small
 from ..operators.store import Store
 from ..sources import files
 from ..sources.descriptors import days, table
@@ -33,6 +35,12 @@ for _fmt, _t in (("json", "part"), ("csv", "nation"), ("orc", "supplier")):
         return files.round_trip(table(spark, sf_dir, t), fmt, folder(spark, fmt), **({"header": "true"} if fmt == "csv" else {}))
 
 
+@query("roundtrip_text", "SELECT n_name AS value FROM nation")
+def roundtrip_text(spark, sf_dir):
+    """One column of text, a line each; values with a line break do not fit this format."""
+    return files.round_trip(table(spark, sf_dir, "nation").select(F.col("n_name").alias("value")), "text", folder(spark, "text"))
+
+
 @query("store_roundtrip", f"{S.keyed('ORD5')} SELECT pk, count(*) AS n FROM r WHERE id % 5 <> 4 GROUP BY pk")
 def store_roundtrip(spark, sf_dir):
     on = On(spark, sf_dir, "ORD5")
@@ -90,10 +98,10 @@ def join_theta(spark, sf_dir):
     return as_of(fresh, stored.withColumn("below", F.col("pk")), by=[], on="pk", take=["below"]).select("pk", "below")
 
 
-@query("join_range", f"{S.chained('E64')}, q AS (SELECT * FROM c WHERE id % 5 = 4 ORDER BY id LIMIT 20) SELECT q.id AS qid, c.id FROM q JOIN c ON abs(c.pos - q.pos) <= 5 AND c.id <> q.id")
+@query("join_range", f"{S.chained('E64')}, q AS (SELECT * FROM c WHERE id % 100 = 0) SELECT q.id AS qid, c.id FROM q JOIN c ON abs(c.pos - q.pos) <= 5 AND c.id <> q.id")
 def join_range(spark, sf_dir):
     on = On(spark, sf_dir, "E64")
-    return search.candidates(on.chain, search.locate(on.chain, on.first_queries(20)), 5).select("qid", "id")
+    return search.candidates(on.kept, search.locate(on.kept, on.asked()), 5).select("qid", "id")
 
 
 def _events(spark, sf_dir, kind=None) -> DataFrame:
@@ -422,12 +430,12 @@ def fn_null(spark, sf_dir):
     return met.select("doc_id", F.coalesce("quality", F.lit(-1)).alias("quality"), F.nullif("toxic", F.lit(0)).alias("toxic"), F.col("quality").eqNullSafe(1).alias("good"))
 
 
-@query("udf_l2", f"{S.keyed('E64')}, o AS (SELECT vp AS q FROM r WHERE id = 0) SELECT id, {S.l2('q', 'vp')} AS dist FROM r, o")
+@query("udf_l2", f"{S.keyed('E64')}, o AS (SELECT id AS qid, vp AS q FROM r WHERE id % 100 = 0) SELECT qid, id, {S.l2('q', 'vp')} AS dist FROM r, o")
 def udf_l2(spark, sf_dir):
     on = On(spark, sf_dir, "E64")
     rows = chains.keyed(on.desc, on.p)
-    one = rows.where("id = 0").select(F.col("vp").alias("q"))
-    return rows.crossJoin(F.broadcast(one)).select("id", vector_distance("q", "vp").alias("dist"))
+    asked = rows.where("id % 100 = 0").select(F.col("id").alias("qid"), F.col("vp").alias("q"))
+    return rows.crossJoin(small(asked, QUERY_BLOCK)).select("qid", "id", vector_distance("q", "vp").alias("dist"))
 
 
 @query("udaf_vector_range", f"WITH d AS ({S.SETS['E64']}) SELECT dim, min(x) AS lo, max(x) AS hi FROM (SELECT CAST(generate_subscripts(v, 1) - 1 AS INTEGER) AS dim, unnest(v) AS x FROM d) GROUP BY dim")

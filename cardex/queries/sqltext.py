@@ -59,11 +59,11 @@ def cosine(a: str, b: str) -> str:
     return f"round(1.0 - {dot(a, b)} / (sqrt({dot(a, a)}) * sqrt({dot(b, b)})), 6)"
 
 
-def searched(name: str, w: int, k: int, metric: str = "l2", n: int = 50, rule: str = "vc_desc") -> str:
-    """CTEs of ``chained`` and q, cand, dist, top (qid, rnk, id, dist) for the first storm rows as queries."""
+def searched(name: str, w: int, k: int, metric: str = "l2", rule: str = "vc_desc") -> str:
+    """CTEs of ``chained`` and q, cand, dist, top (qid, rnk, id, dist) for rows with ids divisible by 100 as queries."""
     measure = {"l2": l2, "l1": l1, "cosine": cosine}[metric]("q.vp", "c.vp")
     return f"""{chained(name, rule=rule)},
-q AS (SELECT * FROM c WHERE id % 5 = 4 ORDER BY id LIMIT {n}),
+q AS (SELECT * FROM c WHERE id % 100 = 0),
 cand AS (SELECT q.id AS qid, c.id, c.pos, CASE WHEN c.pos < q.pos THEN 'before' ELSE 'after' END AS side, {measure} AS dist FROM q JOIN c ON c.pos BETWEEN q.pos - {w} AND q.pos + {w} AND c.id <> q.id),
 topk AS (SELECT * FROM (SELECT qid, CAST(row_number() OVER (PARTITION BY qid ORDER BY dist, id) AS BIGINT) AS rnk, id, dist FROM cand) WHERE rnk <= {k}),
 exact AS (SELECT * FROM (SELECT q.id AS qid, c.id, CAST(row_number() OVER (PARTITION BY q.id ORDER BY {measure}, c.id) AS BIGINT) AS rnk, {measure} AS dist FROM q JOIN c ON c.id <> q.id) WHERE rnk <= {k})"""

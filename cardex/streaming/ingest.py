@@ -4,17 +4,18 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame
 
-from ..operators.chain import keyed
 from ..operators.store import Store
 
 
 def run(source: DataFrame, store: Store, checkpoint: str, compact_every: int = 8):
-    """Start the ingest of ``id, v`` rows; ends when the source is used up. The batch number makes a replayed batch a no-op."""
+    """Start the ingest of ``id, v`` rows; ends when the source is used up.
+
+    The batch number makes a replayed batch a no-op, and rows that are stored already are left out by the store, which reads only
+    the segments that the batch touches.
+    """
 
     def one(batch: DataFrame, number: int) -> None:
-        state = store._state()
-        rows = keyed(batch.dropDuplicates(["id"]), state["p"], state["r"])
-        store.commit(number, rows.join(store.rows().select("id"), "id", "left_anti") if number not in state["runs"] else rows)
+        store.commit(number, store.keyed(batch))
         if len(store.steps()) >= compact_every:
             store.compact()
 
