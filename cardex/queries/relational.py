@@ -453,8 +453,8 @@ def udtf_schedule(spark, sf_dir):
 @query("sql_search", f"{S.searched('E64', 10, 10)} SELECT * FROM topk")
 def sql_search(spark, sf_dir):
     on = On(spark, sf_dir, "E64")
-    on.chain.positions().createOrReplaceTempView("cardex_nodes")
-    search.windowed(search.locate(on.chain, on.first_queries()), 10).createOrReplaceTempView("cardex_wanted")
+    on.kept.positions().createOrReplaceTempView("cardex_nodes")
+    search.windowed(search.locate(on.kept, on.asked()), 10).createOrReplaceTempView("cardex_wanted")
     return spark.sql("""
       SELECT qid, CAST(rnk AS BIGINT) AS rnk, id, dist FROM (
         SELECT *, row_number() OVER (PARTITION BY qid ORDER BY dist, id) AS rnk FROM (
