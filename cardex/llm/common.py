@@ -25,8 +25,25 @@ def documents(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def held_out(doc_id: Column) -> Column:
-    """True for the fifth of the rows that no model may learn from."""
-    return F.crc32(doc_id.cast("string").cast("binary")) % 5 == 0
+    """True for the fifth of the rows that no model may learn from; false for a null ``doc_id``."""
+    return F.coalesce(F.crc32(doc_id.cast("string").cast("binary")) % 5 == 0, F.lit(False))
+
+
+def learnable(labels: DataFrame, name: str, sample: int) -> DataFrame:
+    """``id`` and its label ``name`` for at most ``sample`` labelled ids outside the held-out fifth, chosen by hash.
+
+    Of repeated rows of one id the largest label counts; null ids and null labels are left out.
+    """
+    known = labels.select(F.col("doc_id").alias("id"), F.col(name).cast("int").alias(name)).where(F.col("id").isNotNull() & F.col(name).isNotNull())
+    return known.where(~held_out(F.col("id"))).groupBy("id").agg(F.max(name).alias(name)).orderBy(F.xxhash64("id"), "id").limit(sample)
+
+
+def free_name(docs: DataFrame, name: str) -> str:
+    """``name``, made longer until no column of ``docs`` has it."""
+    taken = {c.lower() for c in docs.columns}
+    while name in taken:
+        name += "_"
+    return name
 
 
 def word_count(text: Column) -> Column:

@@ -27,7 +27,7 @@ import xxhash
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import MASK, Rolling, Words, as_long, hashes, mixed, slices, written
+from .common import MASK, Rolling, Words, as_long, forget, free_name, hashes, mixed, slices, written
 from .components import components
 
 ROWS = 5
@@ -190,7 +190,9 @@ def find(docs: DataFrame, width: int = 5, percent: int = 80, block: int = BLOCK_
     # a merge join at every size: what is shuffled then grows with the documents, not by a jump
     wanted = docs.join(chosen.hint("merge"), (docs["key"] == chosen["key"]) & docs["doc_id"].eqNullSafe(chosen["of"])).select("cluster", "d1", "d2", "text")
     sets = written(_sets(wanted, width), "near-sets")
+    forget(chosen, heads)
     linked = written(components(_links(sets, percent, block), "near-links").select("node.d1", "node.d2", "component"), "near-components")
+    forget(sets)
     named = linked.join(classes.select("d1", "d2", "least", "own"), ["d1", "d2"])
     least = named.groupBy("component").agg(F.min("least").alias("component_id"), F.min("own").alias("best"))
     answers = written(classes.join(linked, ["d1", "d2"], "left").join(least, "component", "left").select("d1", "d2", F.coalesce("component_id", "least").alias("component_id"), F.coalesce("best", "own").alias("best")), "near-answers")
@@ -203,10 +205,11 @@ def find(docs: DataFrame, width: int = 5, percent: int = 80, block: int = BLOCK_
 
 def keep_one(docs: DataFrame, **options: int) -> DataFrame:
     """The rows of ``docs`` that stand for their component, all columns."""
-    found = find(docs, **options).groupBy(F.col("doc_id").alias("_d"), F.col("key").alias("_k"))
+    key, d, k = (free_name(docs, x) for x in ("_key", "_d", "_k"))
+    found = find(docs, **options).groupBy(F.col("doc_id").alias(d), F.col("key").alias(k))
     stay = found.agg(F.sum(F.col("kept").cast("int")).alias("stays"), F.count("*").alias("times")).where("stays > 0")
-    stay = written(stay.select("_d", "_k", (F.col("stays") < F.col("times")).alias("_many")), "near-kept")
-    keyed = docs.withColumn("_key", F.xxhash64(F.col("doc_id").cast("long"), "text"))
-    rows = lambda s: keyed.join(s, (F.col("_key") == F.col("_k")) & F.col("doc_id").eqNullSafe(F.col("_d")), "left_semi")
+    stay = written(stay.select(d, k, (F.col("stays") < F.col("times")).alias("many")), "near-kept")
+    keyed = docs.withColumn(key, F.xxhash64(F.col("doc_id").cast("long"), "text"))
+    rows = lambda s: keyed.join(s.select(d, k), (F.col(key) == F.col(k)) & F.col("doc_id").eqNullSafe(F.col(d)), "left_semi")
     # only rows that repeat in full are gathered to pick one
-    return rows(stay.where(~F.col("_many"))).unionByName(rows(stay.where("_many")).dropDuplicates(["doc_id", "_key"])).drop("_key")
+    return rows(stay.where("NOT many")).unionByName(rows(stay.where("many")).dropDuplicates(["doc_id", key])).drop(key)

@@ -7,7 +7,7 @@ its scaled identity; their Cholesky factors are computed once and cached in the
 is the posterior of class 1: the logistic of the difference of the two Gaussian log densities.
 
 Defined results: a null or empty text has statistics of zero and is scored like any other; labels with
-a null ``quality`` are not learned from; with one class only, its share (0 or 1) is the score, and with
+a null ``quality`` are not learned from, of several for one document the largest counts; with one class only, its share (0 or 1) is the score, and with
 no labels 0.5. Only ``doc_id`` and ``text`` are read.
 """
 
@@ -22,7 +22,7 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import Words, held_out, slices
+from .common import Words, learnable, slices
 
 STATISTICS = (
     "log_words", "word_length", "word_length_spread", "distinct_words", "pair_repeats", "symbols", "bars", "capitals", "exclamations",
@@ -141,12 +141,7 @@ def _measured(docs: DataFrame, extra: str | None = None) -> DataFrame:
 
 def train(docs: DataFrame, labels: DataFrame, sample: int = 8000, **shrinkage: float) -> Discriminant:
     """Fit on at most ``sample`` labelled rows outside the held-out fifth, chosen by hash of ``doc_id``."""
-    chosen = (
-        labels.select(F.col("doc_id").alias("id"), F.col("quality").cast("int").alias("quality"))
-        .where(~held_out(F.col("id")) & F.col("quality").isNotNull())
-        .orderBy(F.xxhash64("id"), "id")
-        .limit(sample)
-    )
+    chosen = learnable(labels, "quality", sample)
     near = docs.select("doc_id", "text").join(F.broadcast(chosen), F.col("doc_id") == F.col("id")).select("doc_id", "text", "quality")
     got = sorted(((r["doc_id"], r["quality"], r["x"]) for r in _measured(near, "quality").collect()))
     return fit(np.array([x for _, _, x in got]).reshape(-1, len(STATISTICS)), np.array([y for _, y, _ in got], dtype=int), **shrinkage)

@@ -7,7 +7,8 @@ every coordinate its own rate, and its L1 term leaves most weights at exactly ze
 a short list of (coordinate, weight) pairs that travels inside the scoring task.
 
 Defined results: a null or empty text has no feature, its score is the bias alone; a repeated
-feature counts once; label rows with a null ``toxic`` are not learned from; with no usable label the
+feature counts once; label rows with a null ``toxic`` are not learned from, of several for one
+document the largest counts; with no usable label the
 model is empty and every score is 0.5 less a hair, so nothing is rejected. Only ``doc_id`` and
 ``text`` are read, so further columns of any name do no harm.
 """
@@ -24,7 +25,7 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import Words, hashes, held_out, mixed, slices
+from .common import Words, hashes, learnable, mixed, slices
 
 #: ASCII characters stripped from both ends of a word.
 PUNCTUATION = "!\"#$%&'()*+,-./:;<=>?@[\\]^_`{|}~"
@@ -110,12 +111,7 @@ def ftrl(rows: list[tuple[bytes, int]], bits: int, alpha: float = 0.3, beta: flo
 
 def train(docs: DataFrame, labels: DataFrame, bits: int = 20, sample: int = 8000, **rates: float) -> Model:
     """Fit on at most ``sample`` labelled rows outside the held-out fifth, chosen by hash of ``doc_id``."""
-    chosen = (
-        labels.select(F.col("doc_id").alias("id"), F.col("toxic").cast("int").alias("toxic"))
-        .where(~held_out(F.col("id")) & F.col("toxic").isNotNull())
-        .orderBy(F.xxhash64("id"), "id")
-        .limit(sample)
-    )
+    chosen = learnable(labels, "toxic", sample)
     # at most `sample` rows of two numbers: small whatever the size of the corpus
     near = docs.select("doc_id", "text").join(F.broadcast(chosen), F.col("doc_id") == F.col("id"))
     got = sorted((tuple(r) for r in features(near, bits).collect()), key=lambda r: (r[0], r[2]))
