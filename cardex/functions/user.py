@@ -8,7 +8,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
-from pyspark.sql.types import LongType
+from pyspark.sql.types import ArrayType, IntegerType, LongType
 
 
 @F.arrow_udf(LongType())
@@ -18,6 +18,18 @@ def vector_distance(a: pa.Array, b: pa.Array) -> pa.Array:
     return pa.array(((x - y) ** 2).sum(axis=1))
 
 
+def vector_rearrange(p: list[int]):
+    """A vectorised function that puts the components of a vector in the order ``p``."""
+    order = list(p)
+
+    @F.arrow_udf(ArrayType(IntegerType()))
+    def rearranged(v: pa.Array) -> pa.Array:
+        x = np.asarray(v.flatten()).reshape(len(v), -1)[:, order] if len(v) else np.zeros((0, len(order)), dtype=np.int32)
+        return pa.ListArray.from_arrays(pa.array(np.arange(len(v) + 1) * len(order), pa.int32()), pa.array(x.reshape(-1).astype(np.int32)))
+
+    return rearranged
+
+
 def vector_range(df: DataFrame, column: str) -> DataFrame:
     """One row ``lo, hi``: least and largest of each component. Each task returns one row, so little is shuffled."""
 
@@ -66,7 +78,22 @@ def schedule_function() -> type:
     return Schedule
 
 
+def walk_function() -> type:
+    """The handler of ``cardex_walk``; a local class, so it travels to the workers by value."""
+
+    class Walk:
+        """The places of the ``w`` neighbours before and the ``w`` after a place, with their distance in steps."""
+
+        def eval(self, place: int, w: int):
+            for step in range(-w, w + 1):
+                if step and place + step >= 0:
+                    yield place + step, step
+
+    return Walk
+
+
 def register(spark: SparkSession) -> None:
-    """Make the functions known to SQL: ``cardex_distance`` and the table function ``cardex_schedule``."""
+    """Make the functions known to SQL: ``cardex_distance`` and the table functions ``cardex_schedule`` and ``cardex_walk``."""
     spark.udf.register("cardex_distance", vector_distance)
+    spark.udtf.register("cardex_walk", F.udtf(walk_function(), returnType="pos bigint, step int"))
     spark.udtf.register("cardex_schedule", F.udtf(schedule_function(), returnType="sec int, n bigint"))

@@ -2,9 +2,10 @@
 
 from __future__ import annotations
 
+from collections.abc import Callable
 from functools import reduce
 
-from pyspark.sql import Column, DataFrame, Window
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 
@@ -49,6 +50,11 @@ def modelled_isf(base: DataFrame, storm: DataFrame, d: int, m: int) -> DataFrame
     return one.crossJoin(many).select(F.round("sequential", 4).alias("sequential"), F.round("storm", 4).alias("storm"), F.round(F.col("sequential") / F.col("storm"), 6).alias("isf"))
 
 
+def sequential_by_second(seen: DataFrame, d: int) -> DataFrame:
+    """``step, total``: what one-by-one insertion costs for the arrivals of each step."""
+    return seen.groupBy("step").agg(F.sum(_log_cost(F.col("v_before")) + d).alias("total"))
+
+
 def segment_stats(base: DataFrame, storm: DataFrame) -> DataFrame:
     """V / N over the storm's keys: mean, largest, 95th percentile of the segment sizes, unseen keys counted as 0."""
     stored = base.groupBy("pk").agg(F.count("*").alias("v"))
@@ -91,3 +97,24 @@ def backlog(work: DataFrame, cap: float) -> DataFrame:
     walk = work.withColumn("s", F.sum(F.col("cost") - F.lit(cap)).over(upto))
     low = F.least(F.lit(0.0), F.min("s").over(upto))
     return walk.select("sec", F.round("cost", 4).alias("cost"), F.round(F.col("s") - low, 4).alias("backlog"))
+
+
+def spark_costs(spark: SparkSession, action: Callable[[], object]) -> dict[str, float]:
+    """What Spark itself counted while ``action`` ran: stages, tasks, CPU seconds, rows read, MB shuffled and spilled, and the most by one stage."""
+    store, gateway = spark.sparkContext._jsc.sc().statusStore(), spark.sparkContext._gateway
+
+    def stages() -> dict[tuple[int, int], object]:
+        spark.sparkContext._jsc.sc().listenerBus().waitUntilEmpty(60_000)
+        found = store.stageList(None, False, False, gateway.new_array(gateway.jvm.double, 0), None)
+        each = [found.apply(i) for i in range(found.size())]
+        return {(x.stageId(), x.attemptId()): x for x in each}
+
+    before = set(stages())
+    action()
+    ran = [x for k, x in stages().items() if k not in before]
+    total = lambda read, scale=1.0: round(sum(read(x) for x in ran) / scale, 3)
+    return {
+        "stages": len(ran), "tasks": int(total(lambda x: x.numCompleteTasks())), "cpu_s": total(lambda x: x.executorCpuTime(), 1e9), "rows_read": int(total(lambda x: x.inputRecords())),
+        "read_mb": total(lambda x: x.inputBytes(), 1e6), "shuffle_write_mb": total(lambda x: x.shuffleWriteBytes(), 1e6), "shuffle_read_mb": total(lambda x: x.shuffleReadBytes(), 1e6),
+        "spill_mb": total(lambda x: x.diskBytesSpilled(), 1e6), "most_shuffled_by_a_stage_mb": round(max([0, *(x.shuffleReadBytes() for x in ran)]) / 1e6, 3),
+    }

@@ -75,7 +75,7 @@ def knn_mllib_lsh(spark, sf_dir):
 
     rows = table(spark, sf_dir, "embeddings").select("vec_id", array_to_vector(F.col("embedding").cast("array<double>")).alias("x"))
     model = BucketedRandomProjectionLSH(inputCol="x", outputCol="h", bucketLength=1.0, numHashTables=3, seed=1).fit(rows)
-    near = model.approxSimilarityJoin(rows.where("vec_id % 100 = 0"), rows, 1.2, "dist").where("datasetA.vec_id <> datasetB.vec_id")
+    near = model.approxSimilarityJoin(rows.where("vec_id % 100 = 0"), rows, float("inf"), "dist").where("datasetA.vec_id <> datasetB.vec_id")
     return search.topk(near.select(F.col("datasetA.vec_id").alias("qid"), F.col("datasetB.vec_id").alias("id"), "dist"), 10)
 
 
@@ -111,9 +111,12 @@ def kd_insert(spark, sf_dir):
     return baselines.kd_descend(on.storm, splits, on.p, KD_DEPTH, 0).select("id", "node")
 
 
-@query("knn_kd", f"""{S.keyed('E64')}, {_kd_sql('E64', 0)}, {_kd_sql('E64', 1)}, f AS (SELECT id FROM d WHERE id % 100 = 0),
+KD_SQL = f"""{S.keyed('E64')}, {_kd_sql('E64', 0)}, {_kd_sql('E64', 1)}, f AS (SELECT id FROM d WHERE id % 100 = 0),
 cand AS (SELECT DISTINCT * FROM (SELECT q.id AS qid, l.id, {S.l2('q.v', 'l.v')} AS dist FROM t0q{KD_DEPTH} q JOIN t0l{KD_DEPTH} l USING (node) UNION ALL SELECT q.id, l.id, {S.l2('q.v', 'l.v')} FROM t1q{KD_DEPTH} q JOIN t1l{KD_DEPTH} l USING (node)) WHERE qid IN (SELECT id FROM f) AND qid <> id)
-SELECT * FROM (SELECT qid, CAST(row_number() OVER (PARTITION BY qid ORDER BY dist, id) AS BIGINT) AS rnk, id, dist FROM cand) WHERE rnk <= 10""")
+SELECT * FROM (SELECT qid, CAST(row_number() OVER (PARTITION BY qid ORDER BY dist, id) AS BIGINT) AS rnk, id, dist FROM cand) WHERE rnk <= 10"""
+
+
+@query("knn_kd", KD_SQL)
 def knn_kd(spark, sf_dir):
     on = On(spark, sf_dir, "E64")
     grown = _trees(on)
@@ -266,6 +269,24 @@ for _s, _tail in _each(("E64", "DOC27", "DOC26", "PAG5"), "E64"):
         return measures.recall(search.search(on.kept, on.asked(), 40, 10), baselines.brute_force(on.desc, on.asked(), 10))
 
 
+def _recall_of(found_sql: str, s: str) -> str:
+    """Recall@10 of a search's statement against all pairs."""
+    return f"""WITH found AS ({found_sql}), truth AS (WITH d AS MATERIALIZED ({S.SETS[s]}) SELECT * FROM (SELECT q.id AS qid, d.id, row_number() OVER (PARTITION BY q.id ORDER BY {S.l2('q.v', 'd.v')}, d.id) AS rnk FROM d q JOIN d ON q.id <> d.id WHERE q.id % 100 = 0) WHERE rnk <= 10)
+SELECT CAST(count(*) AS BIGINT) AS n_queries, round(avg(r), 6) AS recall FROM (SELECT t.qid, count(f.id) / CAST(count(*) AS DOUBLE) AS r FROM truth t LEFT JOIN found f ON f.qid = t.qid AND f.id = t.id GROUP BY t.qid)"""
+
+
+@query("recall_lsh", _recall_of(_lsh_sql("E64"), "E64"))
+def recall_lsh(spark, sf_dir):
+    on = On(spark, sf_dir, "E64")
+    return measures.recall(baselines.lsh(on.desc, on.asked(), baselines.centre_of(on.base), 10), baselines.brute_force(on.desc, on.asked(), 10))
+
+
+@query("recall_kd", _recall_of(KD_SQL, "E64"))
+def recall_kd(spark, sf_dir):
+    on = On(spark, sf_dir, "E64")
+    return measures.recall(knn_kd(spark, sf_dir), baselines.brute_force(on.desc, on.asked(), 10))
+
+
 @query("label_precision", f"{S.searched('E64', 40, 10)}, j AS (SELECT t.qid, avg(CASE WHEN a.label = b.label THEN 1.0 ELSE 0.0 END) AS r FROM topk t JOIN embeddings a ON a.vec_id = t.id JOIN embeddings b ON b.vec_id = t.qid GROUP BY t.qid) SELECT round(avg(r), 6) AS precision FROM j")
 def label_precision(spark, sf_dir):
     on = On(spark, sf_dir, "E64")
@@ -305,6 +326,26 @@ def backlog(spark, sf_dir):
     return measures.backlog(seconds.join(costs, F.col("sec") == F.col("step"), "left").select("sec", F.coalesce("total", F.lit(0.0)).alias("cost")), 200.0)
 
 
+BOTH_SQL = f"""{S.costed('ORD5', 5, 4, 'normal', 60)}, one AS (SELECT sec, sum(CASE WHEN v > 1 THEN v * log2(CAST(v AS DOUBLE)) ELSE 0.0 END + 5) AS total FROM seen GROUP BY sec),
+w AS (SELECT 'storm' AS method, s.sec, CAST(coalesce(total, 0.0) AS DOUBLE) AS cost FROM s LEFT JOIN per2 ON per2.step = s.sec UNION ALL SELECT 'one by one', s.sec, CAST(coalesce(total, 0.0) AS DOUBLE) FROM s LEFT JOIN one USING (sec)),
+walk AS (SELECT method, sec, cost, sum(cost - 200.0) OVER (PARTITION BY method ORDER BY sec) AS x FROM w)
+SELECT method, sec, round(cost, 3) AS cost, round(x - least(0.0, min(x) OVER (PARTITION BY method ORDER BY sec)), 3) AS backlog FROM walk"""
+
+
+@query("backlog_both", BOTH_SQL)
+def backlog_both(spark, sf_dir):
+    """Work left after each second, when both methods may spend the same in one."""
+    on = On(spark, sf_dir, "ORD5")
+    base, arriving = _keyed(on, "normal", 60)
+    seconds = storm.schedule(spark, "normal", 60, on.storm).select("sec")
+    out = []
+    for method, costs in (("storm", measures.step_costs(base, arriving, 5, 4).select("step", "total")), ("one by one", measures.sequential_by_second(measures.arrivals(base, arriving), 5))):
+        work = seconds.join(costs, F.col("sec") == F.col("step"), "left").select("sec", F.coalesce("total", F.lit(0.0)).alias("cost"))
+        left = measures.backlog(work, 200.0)
+        out.append(left.select(F.lit(method).alias("method"), "sec", F.round("cost", 3).alias("cost"), F.round("backlog", 3).alias("backlog")))
+    return reduce(DataFrame.unionByName, out)
+
+
 # ---- workloads
 
 

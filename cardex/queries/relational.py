@@ -7,7 +7,7 @@ from pyspark.sql import functions as F
 
 from ..functions import keys
 from ..functions.scratch import folder
-from ..functions.user import register, vector_distance, vector_range
+from ..functions.user import register, vector_distance, vector_range, vector_rearrange
 from ..operators import chain as chains
 from ..operators import ingest, search, storm
 from ..operators.joins import as_of, interval_join, salted_join
@@ -450,6 +450,22 @@ def udtf_schedule(spark, sf_dir):
     return spark.sql("SELECT sec, n FROM cardex_schedule('normal', 60, 3000L)")
 
 
+@query("udf_rearrange", f"{S.keyed('PAG5')} SELECT id, array_to_string(vp, ',') AS vp FROM r")
+def udf_rearrange(spark, sf_dir):
+    on = On(spark, sf_dir, "PAG5")
+    return on.desc.select("id", F.array_join(vector_rearrange(on.p)("v").cast("array<string>"), ",").alias("vp"))
+
+
+@query("udtf_walk", f"{S.chained('PAG5')}, q AS (SELECT * FROM c WHERE id % 100 = 0) SELECT q.id AS qid, c.id, CAST(c.pos - q.pos AS INTEGER) AS step FROM q JOIN c ON c.pos BETWEEN q.pos - 5 AND q.pos + 5 AND c.pos <> q.pos")
+def udtf_walk(spark, sf_dir):
+    """The neighbours of every query by a table function called for each of them."""
+    register(spark)
+    on = On(spark, sf_dir, "PAG5")
+    on.kept.positions().createOrReplaceTempView("cardex_nodes")
+    search.locate(on.kept, on.asked()).createOrReplaceTempView("cardex_asked")
+    return spark.sql("SELECT a.qid, n.id, w.step FROM cardex_asked a, LATERAL cardex_walk(a.pos_q, 5) w JOIN cardex_nodes n ON n.pos = w.pos")
+
+
 @query("sql_search", f"{S.searched('E64', 10, 10)} SELECT * FROM topk")
 def sql_search(spark, sf_dir):
     on = On(spark, sf_dir, "E64")
