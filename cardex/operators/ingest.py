@@ -177,7 +177,7 @@ class Layers:
 
     def step(self, rows: DataFrame, keep: Callable[[DataFrame], DataFrame], how: str = "window") -> Layers:
         """One more step (descriptors ``id, v``): writes the sublists of the segments it touches, and nothing else of the nodes."""
-        arrived = keep(self.chain.keyed(rows))
+        arrived = self.chain.keyed(rows)
         stored = self.fetch(arrived)
         sublists = keep(merge_segments(arriving(arrived, stored), stored, how).select("id", "vp", "pk", "seg", "rank"))
         return Layers(self.chain, (*self.tops, sublists), keep(spliced_directory(self.directory or self.chain.directory, sublists)))
