@@ -199,7 +199,7 @@ def _table1(spark, sf_dir, sets, shapes=storm.SHAPES, frames=storm.FRAMES, ms=(4
         for shape in shapes:
             for frame in frames:
                 plan = storm.schedule(spark, shape, frame, size).where("n > 0").select("sec", F.explode(F.sequence(F.col("upto") - F.col("n"), F.col("upto") - 1)).alias("k"))
-                steps = arriving.join(F.broadcast(plan), "k").select("id", "pk", F.col("sec").alias("step"))
+                steps = arriving.join(plan, "k").select("id", "pk", F.col("sec").alias("step"))
                 for m in ms:
                     cell = [F.lit(s).alias("descriptors"), F.lit(shape).alias("shape"), F.lit(frame).alias("frame"), F.lit(m).alias("m")]
                     out.append(measures.modelled_isf(base, steps, D[s], m).select(*cell, "isf"))
