@@ -6,7 +6,7 @@ from pyspark.sql import functions as F
 from cardex.functions.scratch import folder
 from cardex.operators.store import Store
 from cardex.queries.method import On
-from cardex.queries.stream import in_files
+from cardex.queries.stream import ended, in_files
 from cardex.sources import files, storm_source
 from cardex.streaming import ingest as stream_ingest
 
@@ -53,3 +53,15 @@ def test_round_trips_keep_values(spark):
     rows = spark.createDataFrame([(1, [1, -2]), (2, None), (3, [])], "id long, v array<int>")
     for fmt in ("parquet", "orc", "json"):
         assert sorted(map(str, files.round_trip(rows, fmt, folder(spark, fmt)).collect())) == sorted(map(str, rows.collect()))
+
+
+@pytest.mark.parametrize("mode", ["append", "complete"])
+def test_ended_stream_is_in_files(spark, mode):
+    """Nothing is gathered on the driver; a complete result is that of the last batch, an appended one that of all."""
+    rows = spark.range(40).selectExpr("id", "id % 3 AS k")
+    path = in_files(rows, [F.col("id") % 4 == i for i in range(4)])
+    stream = files.file_stream(spark, path, rows.schema)
+    got = ended(stream.groupBy("k").count() if mode == "complete" else stream, mode)
+    assert all(f.startswith("file:") for f in got.inputFiles()) and got.inputFiles()
+    want = rows.groupBy("k").count() if mode == "complete" else rows
+    assert sorted(map(tuple, got.collect())) == sorted(map(tuple, want.collect()))
