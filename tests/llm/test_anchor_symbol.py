@@ -1,0 +1,45 @@
+"""The anchor that all windows of a group hold is one symbol of its suffix array; the windows found stay the same."""
+
+import random
+
+import numpy as np
+
+from cardex.llm import suffix_dedup
+from cardex.llm.common import Rolling
+from cardex.llm.winnow import BYTE_HASH
+
+
+def contexts(r, anchor, window, n):
+    out = []
+    sides = [bytes(r.choice(b"ab") for _ in range(window)) for _ in range(2)]
+    for _ in range(n):
+        a, b = r.randint(0, window - len(anchor)), r.randint(0, window - len(anchor))
+        left, right = (bytearray(x) for x in sides)
+        if r.random() < 0.5:
+            left[-r.randint(1, 9)] = right[r.randint(0, 9)] = 99
+        body = bytes(left[len(left) - a :]) + anchor + bytes(right[:b])
+        out += [body] if len(body) >= window else []
+    return out
+
+
+def brute(bodies, window):
+    every = [body[i : i + window] for body in bodies for i in range(len(body) - window + 1)]
+    return [[i for i in range(len(body) - window + 1) if every.count(body[i : i + window]) > 1] for body in bodies]
+
+
+def test_anchor_is_one_symbol(monkeypatch):
+    sizes, sort = [], suffix_dedup.suffix_array
+    monkeypatch.setattr(suffix_dedup, "suffix_array", lambda x: sizes.append(len(x)) or sort(x))
+    r = random.Random(8)
+    for _ in range(60):
+        anchor, window = bytes(r.choice(b"abcd\0\xff") for _ in range(20)), 40
+        bodies = contexts(r, anchor, window, 12)
+        symbols = BYTE_HASH[np.frombuffer(anchor, dtype=np.uint8)]
+        v = np.repeat(Rolling(symbols).window(np.arange(1), 20), len(bodies)).view(np.int64)
+        at = suffix_dedup.anchor_places(bodies, v, 20)
+        assert suffix_dedup.repeated_starts(bodies, window, at, 20) == suffix_dedup.repeated_starts(bodies, window) == brute(bodies, window)
+        if min(at, default=-1) >= 0:
+            assert sizes[-2] == sizes[-1] - 19 * len(bodies)
+    # held twice by a context: taken as it is
+    bodies = [b"ab" * 20, b"ab" * 20]
+    assert suffix_dedup.repeated_starts(bodies, 30, [-1, -1], 20) == brute(bodies, 30)
